@@ -7,12 +7,18 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from quadlets.llm.op01_substring_dedup import op1_substring_dedup
+from quadlets.llm.op05_token_counts import op5_token_counts
+from quadlets.llm.op06_token_files import op6_token_files
+from quadlets.llm.op08_packing import op8_packing
 from quadlets.llm.op09_suffix_dedup import op9_suffix_dedup
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
+        "op5_token_counts": op5_token_counts,
+        "op6_token_files": op6_token_files,
+        "op8_packing": op8_packing,
         "op9_suffix_dedup": op9_suffix_dedup,
     }
 
