@@ -7,8 +7,10 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from quadlets.llm.op01_substring_dedup import op1_substring_dedup
+from quadlets.llm.op04_decontamination import op4_decontamination
 from quadlets.llm.op05_token_counts import op5_token_counts
 from quadlets.llm.op06_token_files import op6_token_files
+from quadlets.llm.op07_language_id import op7_language_id
 from quadlets.llm.op08_packing import op8_packing
 from quadlets.llm.op09_suffix_dedup import op9_suffix_dedup
 
@@ -16,8 +18,10 @@ from quadlets.llm.op09_suffix_dedup import op9_suffix_dedup
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
+        "op4_decontamination": op4_decontamination,
         "op5_token_counts": op5_token_counts,
         "op6_token_files": op6_token_files,
+        "op7_language_id": op7_language_id,
         "op8_packing": op8_packing,
         "op9_suffix_dedup": op9_suffix_dedup,
     }
