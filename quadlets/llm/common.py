@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-CHUNK_BYTES = 8 << 20
+CHUNK_BYTES = 6 << 20
 U64 = np.uint64
 #: Bytes that end a word: space and the five ASCII controls from tab to carriage return.
 IS_SPACE = np.zeros(256, bool)
@@ -106,11 +106,6 @@ def texts_of(table: pa.Table, name: str = "text") -> list[bytes]:
     return [x or b"" for x in table.column(name).cast(pa.large_binary()).to_pylist()]
 
 
-def spread(docs: DataFrame) -> DataFrame:
-    """docs for a map over rows, in as many tasks as the cluster has slots if the files give fewer."""
-    return docs
-
-
 def safe_path(spark, kind: str) -> str:
     """A new folder below spark.checkpoint.dir, which all executors share (a temporary one where it is unset)."""
     import tempfile

@@ -7,6 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from quadlets.llm.op01_substring_dedup import op1_substring_dedup
+from quadlets.llm.op02_near_dedup import op2_near_dedup
+from quadlets.llm.op03_media import op3_media
 from quadlets.llm.op04_decontamination import op4_decontamination
 from quadlets.llm.op05_token_counts import op5_token_counts
 from quadlets.llm.op06_token_files import op6_token_files
@@ -18,6 +20,8 @@ from quadlets.llm.op09_suffix_dedup import op9_suffix_dedup
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
+        "op2_near_dedup": op2_near_dedup,
+        "op3_media": op3_media,
         "op4_decontamination": op4_decontamination,
         "op5_token_counts": op5_token_counts,
         "op6_token_files": op6_token_files,

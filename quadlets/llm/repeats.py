@@ -21,6 +21,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -361,25 +362,26 @@ def finish(units: Units, table: pa.Table, masks: list[np.ndarray | None], carry:
     return pa.table(cols | {"n_units": pa.array(n, pa.int64()), "n_removed": pa.array(gone, pa.int64()), "spans": pa.array(spans, pa.list_(pa.int64())), "kept": pa.array(kept, pa.binary())})
 
 
-def remove_repeats(docs: DataFrame, units: Units, kernel: Kernel, carry: tuple[str, ...] = ("doc_id",), chunks: int | None = None) -> DataFrame:
+def remove_repeats(docs: DataFrame, units: Units, kernel: Kernel, carry: tuple[str, ...] = ("doc_id",), chunks: int | None = None, buckets: int | None = None) -> DataFrame:
     """docs(doc_id, text, ...) -> carried columns, n_units, n_removed, spans (flat pairs of unit offsets), kept.
 
     Null text is empty; a null doc_id counts as the largest; rows with one doc_id are one document to each other
     (neither is smaller). An empty table gives an empty result.
     """
     n = chunks or chunk_count(docs)
+    nb = buckets or n * (2 if units.words else 4)
     cols = list(dict.fromkeys([*carry, "doc_id", "text"]))
     parted = chunked(docs.select(*cols), n)
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
-        rows = list(chunk_anchors(units, table, n))
+        rows = list(chunk_anchors(units, table, nb))
         return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([key[0].as_py()] * len(rows), pa.int32()), "ones": pa.array([r[1] for r in rows], pa.binary()), "many": pa.array([r[2] for r in rows], pa.binary())})
 
     def share(key: tuple, table: pa.Table) -> pa.Table:
         return shared_anchors(table)
 
     def offer(key: tuple, table: pa.Table, replies: pa.Table) -> pa.Table:
-        rows = list(chunk_runs(units, table, replies, n)) if len(table) else []
+        rows = list(chunk_runs(units, table, replies, nb)) if len(table) else []
         chunk = key[0].as_py()
         return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([chunk] * len(rows), pa.int32())} | {c: pa.array([r[i] for r in rows], pa.binary()) for i, c in enumerate(("numbers", "least", "sizes", "texts"), 1)})
 
@@ -389,12 +391,12 @@ def remove_repeats(docs: DataFrame, units: Units, kernel: Kernel, carry: tuple[s
     def close(key: tuple, table: pa.Table, both: pa.Table) -> pa.Table:
         table = sorted_docs(table)
         is_key = both.column("found").is_null()
-        return finish(units, table, cover(units, table, both.filter(is_key), both.filter(pa.compute.invert(is_key)), n), list(carry))
+        return finish(units, table, cover(units, table, both.filter(is_key), both.filter(pc.invert(is_key)), nb), list(carry))
 
     asks = parted.groupBy("__chunk").applyInArrow(ask, "bucket int, chunk int, ones binary, many binary")
-    shared = asks.repartition(n, "bucket").groupBy("bucket").applyInArrow(share, "chunk int, bucket int, keys binary").withColumnRenamed("chunk", "__chunk").repartition(n, "__chunk")
+    shared = asks.repartition(nb, "bucket").groupBy("bucket").applyInArrow(share, "chunk int, bucket int, keys binary").withColumnRenamed("chunk", "__chunk").repartition(n, "__chunk")
     offers = parted.groupBy("__chunk").cogroup(shared.groupBy("__chunk")).applyInArrow(offer, "bucket int, chunk int, numbers binary, least binary, sizes binary, texts binary")
-    found = offers.repartition(n, "bucket").groupBy("bucket").applyInArrow(settle, "chunk int, found binary").withColumnRenamed("chunk", "__chunk")
+    found = offers.repartition(nb, "bucket").groupBy("bucket").applyInArrow(settle, "chunk int, found binary").withColumnRenamed("chunk", "__chunk")
     both = shared.withColumn("found", F.lit(None).cast("binary")).unionByName(found.withColumns({"bucket": F.lit(None).cast("int"), "keys": F.lit(None).cast("binary")})).repartition(n, "__chunk")
     schema = T.StructType([docs.schema[c] for c in carry] + RESULT.fields)
     return parted.groupBy("__chunk").cogroup(both.groupBy("__chunk")).applyInArrow(close, schema)
