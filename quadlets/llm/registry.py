@@ -6,6 +6,8 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+import corpus_pipeline
+
 from quadlets.llm.op01_substring_dedup import op1_substring_dedup
 from quadlets.llm.op02_near_dedup import op2_near_dedup
 from quadlets.llm.op03_media import op3_media
@@ -15,6 +17,7 @@ from quadlets.llm.op06_token_files import op6_token_files
 from quadlets.llm.op07_language_id import op7_language_id
 from quadlets.llm.op08_packing import op8_packing
 from quadlets.llm.op09_suffix_dedup import op9_suffix_dedup
+from quadlets.llm.op10_lm_scoring import op10_lm_scoring
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -28,8 +31,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op7_language_id": op7_language_id,
         "op8_packing": op8_packing,
         "op9_suffix_dedup": op9_suffix_dedup,
+        "op10_lm_scoring": op10_lm_scoring,
+        "pipeline": corpus_pipeline.run,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {}
