@@ -8,6 +8,8 @@ from __future__ import annotations
 
 import os
 import re
+import sys
+from array import array
 from collections.abc import Callable
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -15,7 +17,8 @@ os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 #: White space beyond ASCII and the controls that libraries class differently: such texts are encoded whole.
 ODD_SPACE = re.compile(r"[\x1c-\x1f\x85\xa0 ᠎ -​    　﻿]")
 SPACED_UNIT = re.compile(r"[ \t\n\r\x0b\x0c]*[^ \t\n\r\x0b\x0c]+|[ \t\n\r\x0b\x0c]+")
-CACHED_UNITS = 300_000
+LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
+CACHED_UNITS = 500_000
 
 _loaded: dict[str, object] = {}
 
@@ -48,21 +51,32 @@ def drops_space(path: str) -> bool:
 
 
 class UnitCache(dict):
-    """unit -> value of its ids. Emptied when full, so memory is bounded; a miss is encoded by the library."""
+    """unit -> value of its ids; a miss is encoded by the library.
+
+    When full, it becomes the old generation, whose units come back as they are seen: memory is bounded by two
+    generations, and frequent units are never encoded again.
+    """
 
     def __init__(self, path: str, value: Callable[[list[int]], object]) -> None:
         super().__init__()
-        self.tok, self.value = tokenizer(path), value
+        self.tok, self.value, self.old = tokenizer(path), value, {}
 
-    def add(self, units: list[str | bytes]) -> None:
-        """Encodes what is new among the units, in one call of the library."""
-        new = [u for u in set(units) if u not in self]
+    def add(self, units: list[str] | list[bytes]) -> None:
+        """Makes sure that all units are here; what is new is encoded in one call of the library."""
+        new = set(units).difference(self)
         if len(self) + len(new) > CACHED_UNITS:
+            self.old = dict(self)
             self.clear()
-            new = list(set(units))
-        texts = [u.decode() if isinstance(u, bytes) else u for u in new]
-        for u, e in zip(new, self.tok.encode_batch_fast(texts, add_special_tokens=False)):
-            self[u] = self.value(e.ids)
+            new = set(units)
+        old = self.old
+        back = {u: old[u] for u in new if u in old} if old else {}
+        self.update(back)
+        fresh = list(new.difference(back)) if back else list(new)
+        texts = [u.decode() for u in fresh] if fresh and isinstance(fresh[0], bytes) else fresh
+        value = self.value
+        for lo in range(0, len(fresh), 5000):
+            for u, e in zip(fresh[lo : lo + 5000], self.tok.encode_batch_fast(texts[lo : lo + 5000], add_special_tokens=False)):
+                self[u] = value(e.ids)
 
 
 class Encoder:
@@ -70,12 +84,17 @@ class Encoder:
 
     def __init__(self, path: str, value: Callable[[list[int]], object]) -> None:
         self.words = drops_space(path)
+        self.lowers = tokenizer(path).encode("ABC", add_special_tokens=False).ids == tokenizer(path).encode("abc", add_special_tokens=False).ids
         self.cache = UnitCache(path, value)
 
     def units(self, text: str) -> list[str | bytes]:
         if ODD_SPACE.search(text):
-            return [text]
-        return text.encode().split() if self.words else SPACED_UNIT.findall(text)
+            return [text.encode()] if self.words else [text]
+        if not self.words:
+            return SPACED_UNIT.findall(text)
+        raw = text.encode()
+        # the tokenizer lowers letters itself; special strings are found before that
+        return (raw.translate(LOWER) if self.lowers and b"<|" not in raw else raw).split()
 
     def many(self, texts: list[str]):
         """The lists of values of several texts; new units of all of them are encoded together."""
@@ -104,7 +123,7 @@ _encoders: dict[tuple[str, str], Encoder] = {}
 
 def id_bytes(ids: list[int]) -> bytes:
     """Ids as little-endian unsigned 32-bit integers."""
-    return b"".join(i.to_bytes(4, "little") for i in ids)
+    return array("I", ids).tobytes() if sys.byteorder == "little" else b"".join(i.to_bytes(4, "little") for i in ids)
 
 
 def encoder(path: str, kind: str) -> Encoder:
