@@ -10,7 +10,9 @@ import os
 import re
 import sys
 from array import array
+from bisect import bisect_left
 from collections.abc import Callable
+from itertools import accumulate
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
@@ -19,6 +21,7 @@ ODD_SPACE = re.compile(r"[\x1c-\x1f\x85\xa0 ᠎ -​    　﻿]")
 SPACED_UNIT = re.compile(r"[ \t\n\r\x0b\x0c]*[^ \t\n\r\x0b\x0c]+|[ \t\n\r\x0b\x0c]+")
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 CACHED_UNITS = 500_000
+JOINED = 100
 
 _loaded: dict[str, object] = {}
 
@@ -60,6 +63,7 @@ class UnitCache(dict):
     def __init__(self, path: str, value: Callable[[list[int]], object]) -> None:
         super().__init__()
         self.tok, self.value, self.old = tokenizer(path), value, {}
+        self.words = drops_space(path)
 
     def add(self, units: list[str] | list[bytes]) -> None:
         """Makes sure that all units are here; what is new is encoded in one call of the library."""
@@ -72,11 +76,38 @@ class UnitCache(dict):
         back = {u: old[u] for u in new if u in old} if old else {}
         self.update(back)
         fresh = list(new.difference(back)) if back else list(new)
-        texts = [u.decode() for u in fresh] if fresh and isinstance(fresh[0], bytes) else fresh
         value = self.value
-        for lo in range(0, len(fresh), 5000):
-            for u, e in zip(fresh[lo : lo + 5000], self.tok.encode_batch_fast(texts[lo : lo + 5000], add_special_tokens=False)):
-                self[u] = value(e.ids)
+        for u, ids in zip(fresh, self.encode([u.decode() for u in fresh] if fresh and isinstance(fresh[0], bytes) else fresh)):
+            self[u] = value(ids)
+
+    def encode(self, units: list[str]) -> list[list[int]]:
+        """Ids of each unit. Short units go to the library many in one text, for a call's cost is per text.
+
+        Their joints are unit boundaries: a blank between words, or before a unit that begins with its blank. A token
+        belongs to the unit in which its offsets begin.
+        """
+        out: list[list[int] | None] = [None] * len(units)
+        glue = " " if self.words else ""
+        short = [i for i, u in enumerate(units) if len(u) <= 80 and (self.words or (u[0] == " " and u[1:] == u[1:].strip() != ""))]
+        texts, starts = [], []
+        for lo in range(0, len(short), JOINED):
+            part = [units[i] for i in short[lo : lo + JOINED]]
+            texts.append(glue.join(part))
+            starts.append([0, *accumulate(len(u) + len(glue) for u in part)])
+        for lo in range(0, len(texts), 200):
+            for k, e in enumerate(self.tok.encode_batch(texts[lo : lo + 200], add_special_tokens=False), lo):
+                ids, at, cut = e.ids, 0, starts[k]
+                begin = [o[0] for o in e.offsets]
+                for j in range(len(cut) - 1):
+                    stop = bisect_left(begin, cut[j + 1], at)
+                    out[short[k * JOINED + j]] = ids[at:stop]
+                    at = stop
+        rest = [i for i, x in enumerate(out) if x is None]
+        for lo in range(0, len(rest), 1000):
+            part = rest[lo : lo + 1000]
+            for i, e in zip(part, self.tok.encode_batch_fast([units[i] for i in part], add_special_tokens=False)):
+                out[i] = e.ids
+        return out
 
 
 class Encoder:
@@ -87,9 +118,7 @@ class Encoder:
         self.lowers = tokenizer(path).encode("ABC", add_special_tokens=False).ids == tokenizer(path).encode("abc", add_special_tokens=False).ids
         self.cache = UnitCache(path, value)
 
-    def units(self, text: str) -> list[str | bytes]:
-        if ODD_SPACE.search(text):
-            return [text.encode()] if self.words else [text]
+    def units(self, text: str) -> list[str] | list[bytes]:
         if not self.words:
             return SPACED_UNIT.findall(text)
         raw = text.encode()
@@ -100,6 +129,11 @@ class Encoder:
         """The lists of values of several texts; new units of all of them are encoded together."""
         step, size, out = [], 0, []
         for text in texts:
+            if ODD_SPACE.search(text):  # whole, and not in the cache
+                out += self._flush(step)
+                out.append([self.cache.value(self.cache.tok.encode(text, add_special_tokens=False).ids)])
+                step, size = [], 0
+                continue
             units = self.units(text)
             step.append(units)
             size += len(units)
