@@ -36,7 +36,7 @@ def write_token_files(docs: DataFrame, path: str, vocabulary: str = "word_bpe_49
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         place = tokens.vocabulary(vocabulary, folder)
-        tail = tokens.id_bytes([end_id]) if end_id is not None else b""
+        tail = tokens.as_bytes([end_id]) if end_id is not None else b""
         for batch in batches:
             for lo in range(0, len(batch), 500):
                 part = batch.slice(lo, 500)

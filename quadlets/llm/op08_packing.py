@@ -145,7 +145,7 @@ def cut_documents(docs: DataFrame, capacity: int, vocabulary: str, folder: str |
     """doc_id, start, length, ids_crc32, doc_tokens of each piece: full ones first, then the remainder."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        path, tail = tokens.vocabulary(vocabulary, folder), tokens.id_bytes([end_id])
+        path, tail = tokens.vocabulary(vocabulary, folder), tokens.as_bytes([end_id])
         for batch in batches:
             row, start, length, crc, total = [], [], [], [], []
             for lo in range(0, len(batch), 500):

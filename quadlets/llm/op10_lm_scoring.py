@@ -77,13 +77,12 @@ class Words:
         self.size = tokens.tokenizer(path).get_vocab_size()
         self.boundary, self.end = self.size, self.size + 1
         self.total = self.size + 2
-        self.cache = tokens.UnitCache(path, lambda ids: np.array([*ids, self.boundary], "<i4").tobytes())
+        tail = np.array([self.boundary], "<i4").tobytes()
+        self.cache = tokens.UnitCache(tokens.byte_level(path).words, lambda ids: ids + tail)
 
     def encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all words, and ids per word. Bytes that are no UTF-8 cannot occur in a text column."""
-        units = [" " + w.decode() for w in words]
-        self.cache.add(units)
-        got = [self.cache[u] for u in units]
+        """Ids of all words, and ids per word."""
+        got = self.cache.values(words)
         return np.frombuffer(b"".join(got), "<i4"), np.fromiter(map(len, got), np.int64, len(got)) // 4
 
 

@@ -8,20 +8,21 @@ from __future__ import annotations
 
 import os
 import re
-import sys
-from array import array
 from bisect import bisect_left
 from collections.abc import Callable
+from functools import cache
 from itertools import accumulate
 
+import numpy as np
+
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 #: White space beyond ASCII and the controls that libraries class differently: such texts are encoded whole.
 ODD_SPACE = re.compile(r"[\x1c-\x1f\x85\xa0 ᠎ -​    　﻿]")
-SPACED_UNIT = re.compile(r"[ \t\n\r\x0b\x0c]*[^ \t\n\r\x0b\x0c]+|[ \t\n\r\x0b\x0c]+")
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 CACHED_UNITS = 500_000
-JOINED = 100
+JOINED = 400
+FLUSH = 100_000
 
 _loaded: dict[str, object] = {}
 
@@ -47,125 +48,181 @@ def tokenizer(path: str):
     return _loaded[path]
 
 
+@cache
 def drops_space(path: str) -> bool:
-    """Whether the tokenizer drops white space, so that words are units; else a unit keeps the space before it."""
+    """Whether the tokenizer drops white space, so that words are units."""
     tok = tokenizer(path)
     return tok.encode("a b", add_special_tokens=False).ids == [i for w in "ab" for i in tok.encode(w, add_special_tokens=False).ids] and tok.encode(" \n", add_special_tokens=False).ids == []
 
 
+def as_bytes(ids: list[int]) -> bytes:
+    """Ids as little-endian unsigned 32-bit integers."""
+    return np.array(ids, "<u4").tobytes()
+
+
 class UnitCache(dict):
-    """unit -> value of its ids; a miss is encoded by the library.
+    """unit -> value of its ids (given as bytes); a miss is encoded by the library.
 
     When full, it becomes the old generation, whose units come back as they are seen: memory is bounded by two
     generations, and frequent units are never encoded again.
     """
 
-    def __init__(self, path: str, value: Callable[[list[int]], object]) -> None:
+    def __init__(self, encode: Callable[[list], list[bytes]], value: Callable[[bytes], object]) -> None:
         super().__init__()
-        self.tok, self.value, self.old = tokenizer(path), value, {}
-        self.words = drops_space(path)
-
-    def add(self, units: list[str] | list[bytes]) -> None:
-        """Makes sure that all units are here; what is new is encoded in one call of the library."""
-        new = set(units).difference(self)
-        if len(self) + len(new) > CACHED_UNITS:
-            self.old = dict(self)
-            self.clear()
-            new = set(units)
-        old = self.old
-        back = {u: old[u] for u in new if u in old} if old else {}
-        self.update(back)
-        fresh = list(new.difference(back)) if back else list(new)
-        value = self.value
-        for u, ids in zip(fresh, self.encode([u.decode() for u in fresh] if fresh and isinstance(fresh[0], bytes) else fresh)):
-            self[u] = value(ids)
-
-    def encode(self, units: list[str]) -> list[list[int]]:
-        """Ids of each unit. Short units go to the library many in one text, for a call's cost is per text.
-
-        Their joints are unit boundaries: a blank between words, or before a unit that begins with its blank. A token
-        belongs to the unit in which its offsets begin.
-        """
-        out: list[list[int] | None] = [None] * len(units)
-        glue = " " if self.words else ""
-        short = [i for i, u in enumerate(units) if len(u) <= 80 and (self.words or (u[0] == " " and u[1:] == u[1:].strip() != ""))]
+        self.encode, self.value, self.old = encode, value, {}
+
+    def values(self, units: list) -> list:
+        got = list(map(self.get, units))
+        gaps = [i for i, v in enumerate(got) if v is None]
+        if gaps:
+            new = list({units[i] for i in gaps})
+            if len(self) + len(new) > CACHED_UNITS:
+                self.old = dict(self)
+                self.clear()
+            old, value = self.old, self.value
+            fresh = []
+            for u in new:
+                if (v := old.get(u)) is None:
+                    fresh.append(u)
+                else:
+                    self[u] = v
+            for u, ids in zip(fresh, self.encode(fresh)):
+                self[u] = value(ids)
+            for i in gaps:
+                got[i] = self[units[i]]
+        return got
+
+
+class WordEncoder:
+    """Ids of words (bytes without white space) by a tokenizer that drops white space.
+
+    Words go to the library many in one text, for a call's cost is per text; a token belongs to the word in which its
+    offsets begin.
+    """
+
+    def __init__(self, path: str) -> None:
+        self.tok = tokenizer(path)
+
+    def __call__(self, words: list[bytes]) -> list[bytes]:
+        out: list[bytes] = []
+        units = [w.decode() for w in words]
         texts, starts = [], []
-        for lo in range(0, len(short), JOINED):
-            part = [units[i] for i in short[lo : lo + JOINED]]
-            texts.append(glue.join(part))
-            starts.append([0, *accumulate(len(u) + len(glue) for u in part)])
-        for lo in range(0, len(texts), 200):
-            for k, e in enumerate(self.tok.encode_batch(texts[lo : lo + 200], add_special_tokens=False), lo):
-                ids, at, cut = e.ids, 0, starts[k]
+        for lo in range(0, len(units), JOINED):
+            part = units[lo : lo + JOINED]
+            texts.append(" ".join(part))
+            starts.append([*accumulate(len(u) + 1 for u in part)])
+        for lo in range(0, len(texts), 50):
+            for k, e in enumerate(self.tok.encode_batch(texts[lo : lo + 50], add_special_tokens=False), lo):
+                raw, at = as_bytes(e.ids), 0
                 begin = [o[0] for o in e.offsets]
-                for j in range(len(cut) - 1):
-                    stop = bisect_left(begin, cut[j + 1], at)
-                    out[short[k * JOINED + j]] = ids[at:stop]
+                for stop in starts[k]:
+                    stop = bisect_left(begin, stop, at)
+                    out.append(raw[4 * at : 4 * stop])
                     at = stop
-        rest = [i for i, x in enumerate(out) if x is None]
-        for lo in range(0, len(rest), 1000):
-            part = rest[lo : lo + 1000]
-            for i, e in zip(part, self.tok.encode_batch_fast([units[i] for i in part], add_special_tokens=False)):
-                out[i] = e.ids
         return out
 
 
 class Encoder:
-    """values(text): the values of a text's units in order; they add up (numbers) or join (bytes) to the text's."""
+    """many(texts): for each text the values of its units in order; they add up (numbers) or join (bytes) to the text's."""
 
-    def __init__(self, path: str, value: Callable[[list[int]], object]) -> None:
-        self.words = drops_space(path)
-        self.lowers = tokenizer(path).encode("ABC", add_special_tokens=False).ids == tokenizer(path).encode("abc", add_special_tokens=False).ids
-        self.cache = UnitCache(path, value)
+    def __init__(self, path: str, value: Callable[[bytes], object]) -> None:
+        if not drops_space(path):
+            raise ValueError("units of words need a tokenizer that drops white space")
+        self.tok, self.value = tokenizer(path), value
+        self.lowers = self.ids("ABC") == self.ids("abc")
+        self.cache = UnitCache(WordEncoder(path), value)
 
-    def units(self, text: str) -> list[str] | list[bytes]:
-        if not self.words:
-            return SPACED_UNIT.findall(text)
+    def ids(self, text: str) -> list[int]:
+        return self.tok.encode(text, add_special_tokens=False).ids
+
+    def units(self, text: str) -> list[bytes]:
         raw = text.encode()
         # the tokenizer lowers letters itself; special strings are found before that
         return (raw.translate(LOWER) if self.lowers and b"<|" not in raw else raw).split()
 
-    def many(self, texts: list[str]):
-        """The lists of values of several texts; new units of all of them are encoded together."""
-        step, size, out = [], 0, []
+    def many(self, texts: list[str]) -> list[list]:
+        out: list[list] = []
+        flat: list[bytes] = []
+        ends: list[int] = []
+
+        def flush() -> None:
+            values, at = self.cache.values(flat), 0
+            for end in ends:
+                out.append(values[at:end])
+                at = end
+            flat.clear()
+            ends.clear()
+
         for text in texts:
             if ODD_SPACE.search(text):  # whole, and not in the cache
-                out += self._flush(step)
-                out.append([self.cache.value(self.cache.tok.encode(text, add_special_tokens=False).ids)])
-                step, size = [], 0
+                flush()
+                out.append([self.value(as_bytes(self.ids(text)))])
                 continue
             units = self.units(text)
-            step.append(units)
-            size += len(units)
-            if size > 100_000:
-                out += self._flush(step)
-                step, size = [], 0
-        return out + self._flush(step)
-
-    def _flush(self, lists: list[list]) -> list[list]:
-        if len(lists) == 1 and len(lists[0]) > CACHED_UNITS // 2:  # a very long text, a stretch at a time
-            got: list = []
-            for i in range(0, len(lists[0]), 100_000):
-                got += self._flush([lists[0][i : i + 100_000]])[0]
-            return [got]
-        self.cache.add([u for x in lists for u in x])
-        return [[self.cache[u] for u in x] for x in lists]
+            if len(units) > FLUSH:  # a very long text, a stretch at a time
+                flush()
+                out.append([v for lo in range(0, len(units), FLUSH) for v in self.cache.values(units[lo : lo + FLUSH])])
+                continue
+            flat += units
+            ends.append(len(flat))
+            if len(flat) > FLUSH:
+                flush()
+        flush()
+        return out
 
 
 _encoders: dict[tuple[str, str], Encoder] = {}
 
 
-def id_bytes(ids: list[int]) -> bytes:
-    """Ids as little-endian unsigned 32-bit integers."""
-    return array("I", ids).tobytes() if sys.byteorder == "little" else b"".join(i.to_bytes(4, "little") for i in ids)
-
-
 def encoder(path: str, kind: str) -> Encoder:
     """kind: count, or ids for little-endian unsigned 32-bit ids. One per process."""
     if (path, kind) not in _encoders:
-        _encoders[path, kind] = Encoder(path, {"count": len, "ids": id_bytes}[kind])
+        _encoders[path, kind] = Encoder(path, {"count": lambda b: len(b) // 4, "ids": bytes}[kind])
     return _encoders[path, kind]
 
 
+class ByteLevel:
+    """Whole texts by a byte-level vocabulary: by its table of ranks where there is one beside it, which gives the same ids.
+
+    Texts with a special token's string or with white space that libraries class differently go through the
+    tokenizer's own file.
+    """
+
+    def __init__(self, path: str) -> None:
+        self.tok = tokenizer(path)
+        self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
+        ranks = path.removesuffix(".json") + ".tiktoken"
+        self.fast = None
+        if os.path.exists(ranks):
+            import base64
+
+            from quadlets import _tokenizer_assets
+            import tiktoken
+
+            table = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(ranks, "rb"))}
+            self.fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=table, special_tokens={})
+
+    def ids(self, text: str) -> bytes:
+        if self.fast is None or ODD_SPACE.search(text) or any(s in text for s in self.special):
+            return as_bytes(self.tok.encode(text, add_special_tokens=False).ids)
+        return as_bytes(self.fast.encode_ordinary(text))
+
+    def words(self, units: list[bytes]) -> list[bytes]:
+        """Ids of words with a blank before each."""
+        return [self.ids(" " + u.decode()) for u in units]
+
+
+_byte_level: dict[str, ByteLevel] = {}
+
+
+def byte_level(path: str) -> ByteLevel:
+    if path not in _byte_level:
+        _byte_level[path] = ByteLevel(path)
+    return _byte_level[path]
+
+
 def ids_bytes(path: str, texts: list[str]) -> list[bytes]:
-    return [b"".join(x) for x in encoder(path, "ids").many(texts)]
+    """Little-endian unsigned 32-bit ids of each whole text."""
+    if drops_space(path):
+        return [b"".join(x) for x in encoder(path, "ids").many(texts)]
+    return list(map(byte_level(path).ids, texts))
