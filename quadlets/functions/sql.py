@@ -34,7 +34,7 @@ class GraphletTasks:
 
 @udtf(returnType="gtype: string, n: bigint")
 class Quads:
-    """quads(TABLE(arcs) PARTITION BY task_id): counts of each type in a task; arcs as operators.enumerate.replicate makes them."""
+    """quads(TABLE(arcs) PARTITION BY (task_id), rho): counts of each type in a task; arcs as operators.enumerate.replicate makes them."""
 
     def __init__(self) -> None:
         self.rows: list[tuple] = []

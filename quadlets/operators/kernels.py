@@ -200,7 +200,7 @@ def quads(g: LocalGraph, types: Iterable[str] = TYPES, tuples: np.ndarray | None
             edges = np.where(kind == TRIANGLE, 3, 2)
             keep = (prod > 0) & (prod >= cut * 1000 ** (edges - 1))
             kind, u, v, w, prod = kind[keep], u[keep], v[keep], w[keep], prod[keep]
-        g.counters["base_visits"] += len(u)
+        g.counters["base_visits"] += len(u) if local is None else int(table[local[u], local[v], local[w]].sum())
         for f in explore(g, kind, u, v, w, prod, types):
             if local is not None:
                 keep = table[local[f.u], local[f.v], local[f.w], local[f.z]]

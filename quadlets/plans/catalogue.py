@@ -44,12 +44,12 @@ def task_tuples(colors: tuple[int, ...], rho: int, k: int = 4) -> np.ndarray:
 
 
 def pack_colors(colors: tuple[int, ...]) -> int:
-    """A task's id: its colours plus one, 16 bits each. So a row needs no list of colours beside the id."""
-    return sum((c + 1) << (16 * i) for i, c in enumerate(colors))
+    """A task's id: its colours plus one, 12 bits each. So a row needs no list of colours beside the id."""
+    return sum((c + 1) << (12 * i) for i, c in enumerate(colors))
 
 
 def unpack_colors(task_id: int) -> tuple[int, ...]:
-    return tuple(c - 1 for i in range(4) if (c := (task_id >> (16 * i)) & 0xFFFF))
+    return tuple(c - 1 for i in range(5) if (c := (task_id >> (12 * i)) & 0xFFF))
 
 
 def n_tasks(rho: int, k: int = 4) -> int:
@@ -73,7 +73,7 @@ def catalogue(spark: SparkSession, rho: int, k: int = 4, splits: int = 1) -> Dat
         for _ in range(2, k + 1):
             base = base.join(c, F.col("c") > F.element_at("colors", -1)).select(F.concat("colors", F.array("c")).alias("colors"))
             every = base if every is None else every.unionAll(base)
-        every = every.withColumn("task_id", F.expr("aggregate(reverse(colors), 0L, (x, c) -> x * 65536 + c + 1)"))
+        every = every.withColumn("task_id", F.expr("aggregate(reverse(colors), 0L, (x, c) -> x * 4096 + c + 1)"))
     else:
         rows = [(pack_colors(c), list(c)) for c in task_colors(rho, k)]
         every = spark.createDataFrame(rows, "task_id long, colors array<int>")
