@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType
 
 from quadlets.plans import catalogue
 from quadlets.schemas import TYPES
@@ -59,7 +60,7 @@ class Quads:
             yield from ((t, int(c)) for t, c in zip(TYPES, n) if c)
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def median_of(x: pd.Series) -> float:
     """Exact median of a group: for the six types' duplicate percentages."""
     return float(x.median())

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from math import comb
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quadlets.functions import sql as fsql
@@ -19,7 +19,10 @@ from quadlets.sources import recipes, tables
 Query = Callable[[SparkSession, str], DataFrame]
 FOUND: dict[str, tuple[Query, str | None]] = {}
 MAIN = "co_supply48"
-TO_TEXT = F.concat_ws(",", F.col("vs").cast("array<string>"))
+
+
+def to_text() -> Column:
+    return F.concat_ws(",", F.col("vs").cast("array<string>")).alias("vs")
 
 
 def add(name: str, query: Query, sql: str | None = None) -> None:
@@ -36,7 +39,7 @@ def how(name: str) -> str:
 
 def text(df: DataFrame) -> DataFrame:
     """gtype and the sorted vertices as one string."""
-    return df.select("gtype", TO_TEXT.alias("vs"))
+    return df.select("gtype", to_text())
 
 
 def vs_sql(of: str = "v") -> str:
@@ -76,7 +79,7 @@ add("reads_expected_sweep", lambda s, d: s.createDataFrame([(r, float(round(cata
 
 # bases, triangles, wedges, three-node graphlets
 add("triangles", on(MAIN, lambda e: relational.triangles(e).select(F.concat_ws(",", F.array_sort(F.array("u", "v", "w")).cast("array<string>")).alias("vs"))), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
-add("forward_triangle_kernel", on(MAIN, lambda e: en.cliques(e, 3, 3).select(TO_TEXT.alias("vs"))), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
+add("forward_triangle_kernel", on(MAIN, lambda e: en.cliques(e, 3, 3).select(to_text())), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
 WEDGE = ", w as (select p.a as center, p.b as x, q.b as y from s p join s q on p.a = q.a and p.b < q.b), ow as (select w.* from w left join e on e.src = w.x and e.dst = w.y where e.src is null)"
 add("open_wedges", on(MAIN, relational.wedges), sp.base(MAIN) + WEDGE + " select center, x, y from ow")
 add("all_wedges", on(MAIN, lambda e: relational.wedges(e, open=False)), sp.base(MAIN) + WEDGE + " select center, x, y from w")
@@ -85,8 +88,8 @@ add("bases_by_kind", on(MAIN, lambda e: relational.bases(e).groupBy("kind").agg(
 COLORED = WEDGE + ", k as (select 'wedge' as shape, len(list_distinct([center % 4, x % 4, y % 4])) as colors from ow union all select 'triangle', len(list_distinct([x % 4, y % 4, z % 4])) from t)"
 add("bases_by_colors", on(MAIN, lambda e: measures.bases_by_colors(e, 4)), sp.base(MAIN) + COLORED + " select shape, cast(colors as int) as colors, count(*) as n from k group by shape, colors")
 add("triads", on(MAIN, lambda e: en.triads(e, 3)), sp.base(MAIN) + WEDGE + " select 'triangle' as gtype, x as a, y as b, z as c from t union all select 'wedge', l[1], l[2], l[3] from (select list_sort([center, x, y]) as l from ow) z")
-add("triangle_partition", on(MAIN, lambda e: baselines.triangle_partition(e, 4).select(TO_TEXT.alias("vs"))), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
-add("triangle_partition_undirected", on(MAIN, lambda e: baselines.triangle_partition(e, 4, directed=False).select(TO_TEXT.alias("vs"))), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
+add("triangle_partition", on(MAIN, lambda e: baselines.triangle_partition(e, 4).select(to_text())), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
+add("triangle_partition_undirected", on(MAIN, lambda e: baselines.triangle_partition(e, 4, directed=False).select(to_text())), sp.base(MAIN) + " select concat_ws(',', x, y, z) as vs from t")
 
 # all six types
 add("quads_rows_co_supply48", on(MAIN, lambda e: text(en.graphlets(e, 4, emit="vertices"))), sp.sets(MAIN) + f" select gtype, {vs_sql()} as vs from q")
@@ -104,7 +107,7 @@ add("quads_counts_degeneracy_order", on(MAIN, lambda e: en.graphlets(e, 4, emit=
 for _t in TYPES:
     add(f"quads_mask_{_t}", on(MAIN, lambda e, t=_t: text(en.graphlets(e, 4, (t,), "vertices"))), sp.sets(MAIN) + f" select gtype, {vs_sql()} as vs from q where gtype = '{_t}'")
 add("one_type_at_a_time", on(MAIN, lambda e: baselines.one_type_at_a_time(e, 3)), sp.induced_counts(MAIN))
-add("k4_rows", on("doc_lines", lambda e: en.cliques(e, 4, 4).select(TO_TEXT.alias("vs"))), sp.base("doc_lines") + " select concat_ws(',', x, y, z, e.dst) as vs from t join e on e.src = t.z join e f on f.src = t.x and f.dst = e.dst join e g on g.src = t.y and g.dst = e.dst")
+add("k4_rows", on("doc_lines", lambda e: en.cliques(e, 4, 4).select(to_text())), sp.base("doc_lines") + " select concat_ws(',', x, y, z, e.dst) as vs from t join e on e.src = t.z join e f on f.src = t.x and f.dst = e.dst join e g on g.src = t.y and g.dst = e.dst")
 add("k4_count_relational", on("doc_lines", lambda e: relational.k4(e).agg(F.count("*").alias("n"))), sp.base("doc_lines") + " select count(*) as n from t join e on e.src = t.z join e f on f.src = t.x and f.dst = e.dst join e g on g.src = t.y and g.dst = e.dst")
 add("k5_count", on("nation_trade", lambda e: en.cliques(e, 5, 5, "counts")), sp.base("nation_trade") + ", q as (select x, y, z, e.dst as w from t join e on e.src = t.z join e f on f.src = t.x and f.dst = e.dst join e g on g.src = t.y and g.dst = e.dst) select count(*) as n from q join e a on a.src = w join e b on b.src = x and b.dst = a.dst join e c on c.src = y and c.dst = a.dst join e f on f.src = z and f.dst = a.dst")
 add("closed_form_counts", on("co_supply45", counts.closed_form), sp.induced_counts("co_supply45"))
