@@ -2,9 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+#: Nodes that a task contracts at a time.
+FOREST = 500_000
+
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """edges(a, b) -> (node, component): the smallest node that can be reached, for every node of an edge.
@@ -22,7 +28,34 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     def ordered(df: DataFrame) -> DataFrame:
         return df.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
-    now, before = ordered(edges).checkpoint(), None
+    def contracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A task's own edges as stars around the least node of each of its components; memory: FOREST edges."""
+        parent: dict[int, int] = {}
+
+        def find(x: int) -> int:
+            while parent[x] != x:
+                parent[x] = x = parent[parent[x]]
+            return x
+
+        def root(x: int) -> int:
+            parent.setdefault(x, x)
+            return find(x)
+
+        def stars() -> pa.RecordBatch:
+            rows = [(x, r) for x in parent if (r := find(x)) != x]
+            parent.clear()
+            return pa.record_batch({"a": pa.array([r[0] for r in rows], pa.int64()), "b": pa.array([r[1] for r in rows], pa.int64())})
+
+        for batch in batches:
+            for x, y in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist()):
+                p, q = root(x), root(y)
+                if p != q:
+                    parent[max(p, q)] = min(p, q)
+            if len(parent) > FOREST:
+                yield stars()
+        yield stars()
+
+    now, before = ordered(ordered(edges).mapInArrow(contracted, "a long, b long")).checkpoint(), None
     for _ in range(most_rounds):
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m"))

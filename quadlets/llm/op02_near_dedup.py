@@ -7,8 +7,9 @@ sketches' agreement, corrected for chance collisions of registers, drops pairs f
 confirmed on their full shingle sets. At the threshold a pair misses all bands with probability (1 - 0.8**6)**48 < 1e-6.
 
 Equal shingle sets are one class from the start. In a band's bucket everyone is compared with the bucket's least member
-first; only members of different components after that are compared with each other, so a group of thousands of near
-copies costs a comparison each and not one per pair.
+first; who is then in another component than the bucket's random centres meets a few of those; only what is still in
+different components after that is compared pair by pair, in blocks. So a group of thousands of near copies costs a few
+comparisons each and not one per pair.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quadlets.llm.common import U64, Rolling, mix, texts_of, written
@@ -27,8 +28,10 @@ from quadlets.llm.components import components
 BANDS, ROWS = 48, 6
 BUCKETS = BANDS * ROWS
 MANTISSA = 10
-#: Pairs whose estimate is this far below the threshold aren't confirmed: over 7 standard errors of 288 registers.
-MARGIN = 0.18
+#: Pairs whose estimate is this far below the threshold aren't confirmed: 5 standard errors of 288 registers.
+MARGIN = 0.12
+#: Members of other components that one is compared with before all of them.
+MEETINGS = 6
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 #: The order in which each bucket asks the others, and its mark.
@@ -106,7 +109,10 @@ def estimate(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     Two different minima of one bucket agree in the number of zeros with probability about 1/3 and then in the mantissa
     with 2**-MANTISSA.
     """
-    same = (a == b).mean(-1)
+    return corrected((a == b).mean(-1))
+
+
+def corrected(same: np.ndarray) -> np.ndarray:
     chance = 2.0**-MANTISSA / 3
     return np.clip((same - chance) / (1 - chance), 0, 1)
 
@@ -188,6 +194,53 @@ def confirm(pairs: DataFrame, known: DataFrame, size: int, percent: int, salted:
     return left.unionByName(right).groupBy("a", "salt").applyInArrow(run, "a long, b long")
 
 
+def similar_size(a: str, b: str, percent: int) -> Column:
+    """Sets of such sizes can reach the similarity at all."""
+    return (F.col(a) * 100 >= F.col(b) * percent) & (F.col(b) * 100 >= F.col(a) * percent)
+
+
+def still_open(members: DataFrame, label: DataFrame) -> DataFrame:
+    """band, id, n, component of the buckets that hold several components."""
+    tagged = members.join(label.withColumnRenamed("node", "id"), "id", "left").select("band", "id", "n", F.coalesce("component", "id").alias("component"))
+    mixed = tagged.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band")
+    return written(tagged.join(mixed, "band", "left_semi"), "open")
+
+
+def candidate_pairs(open_: DataFrame, known: DataFrame, percent: int, block: int = 2048) -> DataFrame:
+    """(a, b) of all pairs of one bucket in different components whose estimate and sizes don't rule them out.
+
+    A bucket's members are dealt to blocks; the members outside its largest component go to every block and are
+    compared with the block's sketches. A pair that shares several bands comes from the first of them.
+    """
+    sizes = open_.groupBy("band", "component").agg(F.count("*").alias("c"))
+    main = sizes.groupBy("band").agg(F.max(F.struct("c", "component")).alias("m"), F.sum("c").alias("total")).select("band", F.col("m.component").alias("main"), (F.col("total") / block).cast("int").alias("last"))
+    rows = open_.join(main, "band").join(known.select("id", "sketch"), "id")
+    minor = F.col("component") != F.col("main")
+    whole = rows.select("band", F.pmod(F.xxhash64("id"), F.col("last") + 1).cast("int").alias("salt"), F.lit(False).alias("asks"), minor.alias("minor"), "id", "n", "component", "sketch")
+    asks = rows.where(minor).select("band", F.explode(F.sequence(F.lit(0), F.col("last"))).alias("salt"), F.lit(True).alias("asks"), minor.alias("minor"), "id", "n", "component", "sketch")
+
+    def run(key: tuple, table: pa.Table) -> pa.Table:
+        ask = table.column("asks").to_numpy(zero_copy_only=False)
+        minor_ = table.column("minor").to_numpy(zero_copy_only=False)
+        ids, n, comp = (table.column(c).to_numpy() for c in ("id", "n", "component"))
+        reg = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint16).reshape(-1, BUCKETS)
+        here = np.flatnonzero(~ask)
+        own = int(np.flatnonzero(band_keys(reg[:1])[0] == key[0].as_py())[0])
+        left, right = [], []
+        for x in np.flatnonzero(ask):
+            fit = (comp[here] != comp[x]) & (100 * np.minimum(n[here], n[x]) >= percent * np.maximum(n[here], n[x])) & (~minor_[here] | (ids[here] > ids[x]))
+            y = here[fit]
+            same = reg[y] == reg[x]
+            first = same.reshape(len(y), BANDS, ROWS).all(-1).argmax(-1) == own if len(y) else np.zeros(0, bool)
+            y = y[first & (corrected(same.mean(-1)) >= percent / 100 - MARGIN)] if len(y) else y
+            left.append(np.minimum(ids[y], ids[x]))
+            right.append(np.maximum(ids[y], ids[x]))
+        a, b = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (left, right))
+        return pa.table({"a": pa.array(a), "b": pa.array(b)})
+
+    return whole.unionByName(asks).groupBy("band", "salt").applyInArrow(run, "a long, b long")
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept, n_links of every row of docs (integer doc_id).
 
@@ -206,18 +259,17 @@ def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80) -> Dat
     wanted = members.select("id").distinct()
     sketch_of = reps.select(F.col("rep").alias("id"), "sketch")
     known = written(wanted.join(sketch_of, "id").join(packed_texts(docs).dropDuplicates(["id"]), "id"), "texts")
-    near_size = F.col("na") * 100 >= F.col("nb") * percent
     first = members.where("hub < id").groupBy("id").agg(F.min("hub").alias("a")).select("a", F.col("id").alias("b"))
     linked = written(confirm(first, known, shingle, percent), "links")
-    label = components(linked).withColumnRenamed("node", "id")
-    # members of one bucket that are not yet in one component
-    tagged = members.join(label, "id", "left").select("band", "id", "n", F.coalesce("component", "id").alias("component"))
-    mixed = tagged.groupBy("band").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("band")
-    open_ = written(tagged.join(mixed, "band", "left_semi"), "open")
-    x, y = (open_.select("band", F.col("id").alias(i), F.col("n").alias(n), F.col("component").alias(c)) for i, n, c in (("a", "na", "ca"), ("b", "nb", "cb")))
-    rest = x.join(y, "band").where((F.col("ca") != F.col("cb")) & (F.col("a") < F.col("b")) & near_size & (F.col("nb") * 100 >= F.col("na") * percent)).select("a", "b").distinct()
-    rest = written(rest.join(first, ["a", "b"], "left_anti"), "pairs")
-    more = written(confirm(rest, known, shingle, percent), "links")
+    # members that are in another component than a random member of their bucket meet a few such members
+    open_ = still_open(members, components(linked))
+    centre = open_.groupBy("band").agg(F.min(F.struct(F.xxhash64("id", "band").alias("o"), F.col("id").alias("a"), F.col("component").alias("c"), F.col("n").alias("na"))).alias("m")).select("band", "m.a", "m.c", "m.na")
+    met = open_.join(centre, "band").where(F.col("component") != F.col("c")).where(similar_size("n", "na", percent)).select(F.least("a", "id").alias("a"), F.greatest("a", "id").alias("b"), F.xxhash64("id", "a").alias("o"), "id").distinct()
+    turn = F.row_number().over(Window.partitionBy("id").orderBy("o"))
+    second = met.withColumn("r", turn).where(F.col("r") <= MEETINGS).select("a", "b").distinct()
+    linked = written(linked.unionByName(confirm(second, known, shingle, percent)), "links")
+    # what is still in different components is compared in full, sketch by sketch
+    more = written(confirm(candidate_pairs(still_open(members, components(linked)), known, percent), known, shingle, percent), "links")
     links = linked.unionByName(more)
     # rows of one doc_id with different sets belong together as well
     same_id = some.join(reps, "set_key").select(F.col("rep").alias("a"), F.col("doc_id").cast("long").alias("b")).where("a != b")
