@@ -40,11 +40,13 @@ def with_order(edges: DataFrame, by: str = "degree") -> DataFrame:
 def degeneracy(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
     """id, core: core numbers by repeated h-index of neighbours; a few rounds suffice as they only fall."""
     arcs = edges.select(F.col("src").alias("a"), F.col("dst").alias("b")).union(edges.select("dst", "src"))
-    core = degrees(edges).withColumnRenamed("deg", "core")
+    core = degrees(edges).withColumnRenamed("deg", "core").persist()
     for _ in range(most_rounds):
         near = arcs.join(core.select(F.col("id").alias("b"), "core"), "b").groupBy("a").agg(F.sort_array(F.collect_list("core"), asc=False).alias("c"))
         h = near.select(F.col("a").alias("id"), F.expr("cast(size(filter(transform(c, (x, i) -> x >= i + 1), x -> x)) as bigint)").alias("core"))
+        h = h.persist()  # else every round computes all rounds before it
         moved = h.join(core.withColumnRenamed("core", "old"), "id").where("core < old").limit(1).count()
+        core.unpersist()
         core = h
         if not moved:
             break
