@@ -13,7 +13,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-CONTEXT, STRIDE = 32, 16
+CONTEXT, STRIDE = 24, 16
 WIDTH, HEAD = 24, 16
 OWN_ROWS, SHARED_ROWS = 3072, 1024
 CLASSES = 64
@@ -138,7 +138,7 @@ class Attention:
         h[..., -1] = 1
         return q, k, v, a, total, h, h.reshape(-1, 2 * HEAD + 1) @ self.weights["out"]
 
-    def score(self, ids: np.ndarray, lengths: np.ndarray, batch: int = 1024) -> np.ndarray:
+    def score(self, ids: np.ndarray, lengths: np.ndarray, batch: int = 256) -> np.ndarray:
         """Natural log probability of each id given what came before it in its text."""
         out = np.zeros(len(ids), np.float32)
         if not len(ids):
