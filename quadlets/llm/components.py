@@ -12,12 +12,13 @@ from pyspark.sql import functions as F
 FOREST = 500_000
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, most_rounds: int = 60, one_task: int = FOREST // 2) -> DataFrame:
     """edges(a, b) -> (node, component): the smallest node that can be reached, for every node of an edge.
 
     Large-star and small-star rounds: each node's larger neighbours are hung on its least neighbour, then its smaller
     ones, until nothing moves. Rounds are checkpointed to the shared folder, so lost executors cost no earlier round.
-    Self-loops and repeated edges are fine; no edges give no rows.
+    Self-loops and repeated edges are fine; no edges give no rows. Up to `one_task` edges, whose number is checked, a
+    single task joins them all and no round is needed; both ways give the same rows.
     """
     spark = edges.sparkSession
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
@@ -55,6 +56,12 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
                 yield stars()
         yield stars()
 
+    def labelled(stars: DataFrame) -> DataFrame:
+        nodes = stars.groupBy("a").agg(F.min("b").alias("component")).withColumnRenamed("a", "node")
+        return nodes.union(nodes.select(F.col("component").alias("node"), "component").distinct())
+
+    if edges.count() <= one_task:
+        return labelled(edges.where("a != b").coalesce(1).mapInArrow(contracted, "a long, b long"))
     now, before = ordered(ordered(edges).mapInArrow(contracted, "a long, b long")).checkpoint(), None
     for _ in range(most_rounds):
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
@@ -70,5 +77,4 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if (state.n, state.h) == before:
             break
         before = (state.n, state.h)
-    nodes = now.groupBy("a").agg(F.min("b").alias("component")).withColumnRenamed("a", "node")
-    return nodes.union(nodes.select(F.col("component").alias("node"), "component").distinct())
+    return labelled(now)

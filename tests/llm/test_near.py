@@ -61,6 +61,7 @@ def test_estimate_and_bands():
 
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 90), (90, 95), (7, 7)], "a long, b long")
-    got = dict(map(tuple, components(edges).collect()))
-    assert got == {**{i: 0 for i in range(41)}, 90: 90, 95: 90, 100: 90}
+    for one_task in (0, 1000):
+        got = dict(map(tuple, components(edges, one_task=one_task).collect()))
+        assert got == {**{i: 0 for i in range(41)}, 90: 90, 95: 90, 100: 90}
     assert components(edges.limit(0)).count() == 0
