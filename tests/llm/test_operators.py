@@ -130,7 +130,7 @@ def test_language_id(spark, empty):
 
 def test_out_of_place():
     profile = top_ranked(*counted("aaa bbb"), 10)
-    model = RankOrder({"x": profile, "y": top_ranked(*counted("zzz"), 10)})
+    model = RankOrder({"x": profile, "y": top_ranked(*counted("zzz"), 10)}, text_top=10)
     assert model.distances("aaa bbb").tolist() == [0.0, 1.0] and model("...") == (UNKNOWN, 0.0)
 
 
