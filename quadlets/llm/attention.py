@@ -9,31 +9,45 @@ once with at least that much context (less only where the text begins).
 
 from __future__ import annotations
 
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 
 CONTEXT, STRIDE = 24, 16
+#: Windows of a training step.
+BATCH = 192
 WIDTH, HEAD = 24, 16
 OWN_ROWS, SHARED_ROWS = 3072, 1024
 CLASSES = 64
 OWN_CLASSES = 28
 
 
-def topics(ids: np.ndarray, lengths: np.ndarray, total: int, groups: int = 6, axes: int = 4) -> np.ndarray:
-    """A group for each id by the texts it occurs in: k-means on the leading singular vectors of the text-id matrix.
-
-    Ids that the texts lack make a group of their own.
-    """
+def text_weights(ids: np.ndarray, lengths: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Text, id and root of its share in the text, of every distinct id of each text; sorted by text."""
     text = np.repeat(np.arange(len(lengths)), lengths)
-    seen, column = np.unique(ids, return_inverse=True)
-    x = np.zeros((len(lengths), len(seen)), np.float32)
-    np.add.at(x, (text, column), 1)
-    x = np.sqrt(x / np.maximum(x.sum(1, keepdims=True), 1))
-    x -= x.mean(0)
-    value, vector = np.linalg.eigh(x @ x.T)
-    place = x.T @ vector[:, -axes:]
-    place /= np.linalg.norm(place, axis=1, keepdims=True) + 1e-6
+    pair, n = np.unique(text * total + ids, return_counts=True)
+    return pair // total, pair % total, np.sqrt(n / lengths[pair // total])
+
+
+def text_products(ids: np.ndarray, lengths: np.ndarray, axes: np.ndarray) -> np.ndarray:
+    """Sums over texts of x, and of x times x's products with the axes: (ids, 1 + axes). x is a text's row of weights."""
+    total = len(axes)
+    text, column, x = text_weights(ids, lengths, total)
+    out = np.empty((total, 1 + axes.shape[1]))
+    out[:, 0] = np.bincount(column, x, total)
+    for k, axis in enumerate(axes.T, 1):
+        along = np.bincount(text, x * axis[column], len(lengths))
+        out[:, k] = np.bincount(column, x * along[text], total)
+    return out
+
+
+def grouped(place: np.ndarray, seen: np.ndarray, groups: int = 6) -> np.ndarray:
+    """A group for each id by k-means on the directions of the places of `seen` ids; the other ids make a group."""
+    out = np.full(len(place), groups)
+    place = place[seen] / (np.linalg.norm(place[seen], axis=1, keepdims=True) + 1e-6)
+    if not len(place):
+        return out
     centre = place[[0]]
     for _ in range(1, min(groups, len(place))):
         far = ((place[:, None] - centre[None]) ** 2).sum(-1).min(1)
@@ -41,7 +55,6 @@ def topics(ids: np.ndarray, lengths: np.ndarray, total: int, groups: int = 6, ax
     for _ in range(15):
         near = ((place[:, None] - centre[None]) ** 2).sum(-1).argmin(1)
         centre = np.stack([place[near == g].mean(0) if (near == g).any() else c for g, c in enumerate(centre)])
-    out = np.full(total, groups)
     out[seen] = near
     return out
 
@@ -157,24 +170,29 @@ class Attention:
             out[place] = mine - norm + self.within[target]
         return out
 
-    def train(self, ids: np.ndarray, lengths: np.ndarray, steps: int = 500, batch: int = 192, rate: float = 4e-3, seed: int = 11) -> float:
-        """Adam on random windows; returns the mean loss of the last steps."""
-        if not len(ids):
-            return 0.0
-        x, at, _ = self.windows(ids, lengths)
-        rng, losses = np.random.default_rng(seed), []
+    def descend(self, batches: Iterable[tuple[np.ndarray, np.ndarray, np.ndarray]], rate: float) -> int:
+        """Adam over batches of windows (rows, places, ids), slow at first; returns the number of windows."""
         first = {n: np.zeros_like(w) for n, w in self.weights.items()}
         second = {n: np.zeros_like(w) for n, w in self.weights.items()}
-        for step in range(1, steps + 1):
-            pick = rng.integers(0, len(x), batch)
-            loss, grads = self.gradient(x[pick], at[pick], ids)
-            losses.append(loss)
-            now = rate * min(1, step / 20) * (1 - step / (steps + 1)) ** 0.5
+        windows = 0
+        for step, (x, at, ids) in enumerate(batches, 1):
+            _, grads = self.gradient(x, at, ids)
+            windows += len(x)
+            now = rate * min(1, step / 20) / (1 - 0.9**step)
             for n, g in grads.items():
                 first[n] += 0.1 * (g - first[n])
                 second[n] += 0.01 * (g * g - second[n])
-                self.weights[n] -= (now * (first[n] / (1 - 0.9**step)) / (np.sqrt(second[n] / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
-        return float(np.mean(losses[-50:]))
+                self.weights[n] -= (now * first[n] / (np.sqrt(second[n] / (1 - 0.99**step)) + 1e-8)).astype(np.float32)
+        return windows
+
+    def share(self, ids: np.ndarray, lengths: np.ndarray, turn: int, rounds: int, passes: int, seed: int = 11) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Batches of a round's windows of these texts: over all rounds every window comes `passes` times."""
+        x, at, _ = self.windows(ids, lengths)
+        order = np.random.default_rng(seed).permutation(len(x))
+        mine = order[np.arange(len(x) * passes * turn // rounds, len(x) * passes * (turn + 1) // rounds) % max(len(x), 1)]
+        for lo in range(0, len(mine), BATCH):
+            pick = mine[lo : lo + BATCH]
+            yield x[pick], at[pick], ids
 
     def gradient(self, x: np.ndarray, at: np.ndarray, ids: np.ndarray) -> tuple[float, dict[str, np.ndarray]]:
         w, t = self.weights, self.tables()
@@ -204,12 +222,14 @@ class Attention:
         dq, dk = ds @ k * np.float32(HEAD**-0.5), ds.transpose(0, 2, 1) @ q
         embed = np.zeros_like(w["embed"])
         last, every = x[:, CONTEXT - STRIDE :].ravel(), x.ravel()
-        for name, d, rows in (("query", dq, last), ("key", dk, every), ("value", dv, every), ("self", dself, last)):
-            order = np.argsort(rows, kind="stable")
-            first = np.flatnonzero(np.append(True, rows[order[1:]] != rows[order[:-1]]))
-            table = np.zeros((len(embed), HEAD), np.float32)
-            table[rows[order[first]]] = np.add.reduceat(d.reshape(-1, HEAD)[order], first)
-            g[name] = w["embed"].T @ table
-            embed += table @ w[name].T
+        for names, d, rows in ((("query", "self"), (dq, dself), last), (("key", "value"), (dk, dv), every)):
+            order = np.argsort(rows.astype(np.int16), kind="stable")
+            sorted_rows = rows[order]
+            first = np.flatnonzero(np.append(True, sorted_rows[1:] != sorted_rows[:-1]))
+            both = np.concatenate([x.reshape(-1, HEAD) for x in d], 1)
+            some, table = sorted_rows[first], np.add.reduceat(both[order], first)
+            for name, t_ in zip(names, (table[:, :HEAD], table[:, HEAD:])):
+                g[name] = w["embed"][some].T @ t_
+                embed[some] += t_ @ w[name].T
         g["embed"] = embed
         return loss, g

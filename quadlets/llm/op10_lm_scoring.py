@@ -7,8 +7,13 @@ training documents, and how often the text itself has had the word so far.
 
 Word counts cover every training document: chunks of documents send each distinct word's hash and count once to
 buckets of the hash space, and buckets answer the corpus counts of the words a chunk asked for. So a frequent word
-costs a row per chunk, and no task holds all words. Counts of subword ids cover all training documents as well. Only
-the attention weights come from a sample, of at most `SAMPLE` training documents and `SAMPLE_IDS` ids.
+costs a row per chunk, and no task holds all words. Counts of subword ids cover all training documents as well.
+
+The attention weights learn from every id of every training document. The first job keeps the documents' ids; in each
+of `ROUNDS` rounds all tasks start from the same weights, take steps over their share of the windows, and the mean of
+their weights, by windows, is the next round's start. Small corpora are passed over again until `steps` batches are
+had. Groups of ids that occur in the same texts come from two products with the text-id matrix of all documents.
+The weights depend on how the ids are dealt to tasks; one run has one set of weights.
 """
 
 from __future__ import annotations
@@ -22,11 +27,14 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.attention import Attention, topics
+from quadlets.llm.attention import BATCH, STRIDE, Attention, grouped, text_products
 from quadlets.llm.common import U64, Rolling, chunk_count, chunked, texts_of, written
 from quadlets.llm.op02_near_dedup import _LOWER
 
-SAMPLE, SAMPLE_IDS = 600, 300_000
+#: Rounds of training, Adam's rate in the first, and slices of a sum over tasks.
+ROUNDS, RATE, SLICES = 6, 4e-3, 8
+#: Axes of the text-id matrix, and how many more the search for them keeps.
+AXES, SPARE = 4, 3
 #: Weights of the attention model and of the text's own words so far, and after how many tokens the latter has half of its
 #: weight; the corpus frequency has the rest.
 MIX = (0.2, 0.3, 40.0)
@@ -99,7 +107,8 @@ def coder_for(path: str) -> Words:
 def corpus_counts(parted: DataFrame, training: str, nb: int, path_of: Callable[[], str]) -> DataFrame:
     """bucket, chunk, hashes, counts: a chunk's distinct words with their counts in its training documents.
 
-    Bucket -1 has the counts of subword ids instead. Words of other documents are sent with a count of 0: they ask.
+    Bucket -1 has the counts of subword ids instead, and bucket -2 ids and lengths of the training documents, in rows
+    of about 512 KB of text. Words of other documents are sent with a count of 0: they ask.
     """
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
@@ -107,7 +116,7 @@ def corpus_counts(parted: DataFrame, training: str, nb: int, path_of: Callable[[
         learn = np.array(table.column(training).to_pylist(), bool)
         coder = coder_for(path_of())
         subword = np.zeros(coder.total, np.int64)
-        got_h, got_c = [], []
+        got_h, got_c, kept = [], [], []
         for lo, hi in pieces(texts):
             h, count, lower = words_of(texts[lo:hi])
             flag = np.repeat(learn[lo:hi], count)
@@ -116,11 +125,11 @@ def corpus_counts(parted: DataFrame, training: str, nb: int, path_of: Callable[[
             first = np.flatnonzero(np.append(True, h[1:] != h[:-1])) if len(h) else np.zeros(0, np.int64)
             got_h.append(h[first])
             got_c.append(np.add.reduceat(flag, first) if len(first) else flag[:0])
-            for i in range(lo, hi):
-                if learn[i]:
-                    ids, _ = coder.encode(lower[i - lo])
-                    subword += np.bincount(ids, minlength=coder.total)
-                    subword[coder.end] += 1
+            seqs = [np.append(coder.encode(lower[i - lo])[0], coder.end) for i in range(lo, hi) if learn[i]]
+            if seqs:
+                ids = np.concatenate(seqs)
+                subword += np.bincount(ids, minlength=coder.total)
+                kept.append((-2, ids.astype(id_type(coder.total)).tobytes(), np.array(list(map(len, seqs)), "<i4").tobytes()))
         h, c = np.concatenate([*got_h, [END]]), np.concatenate([*got_c, [int(learn.sum())]])
         order = np.argsort(h, kind="stable")
         h, c = h[order], c[order]
@@ -129,12 +138,97 @@ def corpus_counts(parted: DataFrame, training: str, nb: int, path_of: Callable[[
         cut = np.searchsorted((h >> U64(32)) * U64(nb) >> U64(32), np.arange(nb + 1, dtype=U64))
         rows = [(b, h[x:y].tobytes(), c[x:y].astype("<i4").tobytes()) for b, (x, y) in enumerate(zip(cut[:-1], cut[1:])) if y > x]
         some = np.flatnonzero(subword)
+        rows += kept
         rows.append((-1, some.astype("<u8").tobytes(), subword[some].astype("<i4").tobytes()))
         return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([key[0].as_py()] * len(rows), pa.int32()), "hashes": pa.array([r[1] for r in rows], pa.binary()), "counts": pa.array([r[2] for r in rows], pa.binary())})
 
     return parted.groupBy("__chunk").applyInArrow(ask, "bucket int, chunk int, hashes binary, counts binary")
 
 
+def id_type(total: int) -> str:
+    return "<u2" if total <= 1 << 16 else "<i4"
+
+
+def id_texts(batches: Iterator[pa.RecordBatch], total: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Ids and lengths of the texts of each row of bucket -2."""
+    for batch in batches:
+        for h, c in zip(batch.column("hashes"), batch.column("counts")):
+            yield np.frombuffer(h.as_py(), id_type(total)).astype(np.int64), np.frombuffer(c.as_py(), "<i4").astype(np.int64)
+
+
+def task_sum(texts: DataFrame, total: int, work: Callable[[Iterator], tuple[float, np.ndarray]]) -> tuple[float, np.ndarray]:
+    """Sums of the weight and the numbers that `work` makes of each task's texts; slices of the numbers are added apart."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        weight, numbers = work(id_texts(batches, total))
+        if weight:
+            for k, part in enumerate(np.array_split(numbers.astype(np.float32), SLICES)):
+                yield pa.record_batch({"slice": pa.array([k], pa.int32()), "weight": pa.array([float(weight)]), "numbers": pa.array([part.tobytes()], pa.binary())})
+
+    def add(key: tuple, table: pa.Table) -> pa.Table:
+        out = 0.0
+        for x in table.column("numbers"):
+            out = out + np.frombuffer(x.as_py(), "<f4").astype(np.float64)
+        return pa.table({"slice": pa.array([key[0].as_py()], pa.int32()), "weight": pa.array([sum(table.column("weight").to_pylist())]), "numbers": pa.array([out.tobytes()], pa.binary())})
+
+    kind = "slice int, weight double, numbers binary"
+    got = sorted(texts.select("hashes", "counts").mapInArrow(run, kind).groupBy("slice").applyInArrow(add, kind).collect())
+    return (got[0].weight, np.concatenate([np.frombuffer(r.numbers, "<f8") for r in got])) if got else (0.0, np.zeros(0))
+
+
+def topics(texts: DataFrame, total: int) -> tuple[np.ndarray | None, int]:
+    """A group for each id by the texts it occurs in, from the leading singular vectors of the centred text-id matrix
+    of all texts, by two products with it; and the number of training windows. None without texts."""
+    width = AXES + SPARE
+
+    def times(axes: np.ndarray) -> tuple[float, np.ndarray]:
+        def work(rows: Iterator) -> tuple[float, np.ndarray]:
+            n, windows, out = 0, 0, np.zeros((total, 1 + width))
+            for ids, lengths in rows:
+                out += text_products(ids, lengths, axes)
+                n += len(lengths)
+                windows += int((-(-lengths // STRIDE)).sum())
+            return n, np.append(out.ravel(), windows)
+
+        n, got = task_sum(texts, total, work)
+        return n, got
+
+    axes = np.random.default_rng(3).normal(size=(total, width))
+    for _ in range(2):
+        axes = np.linalg.qr(axes)[0]
+        n, got = times(axes)
+        if not n:
+            return None, 0
+        windows, got = int(got[-1]), got[:-1].reshape(total, 1 + width)
+        centre = got[:, 0] / n
+        product = got[:, 1:] - n * np.outer(centre, centre @ axes)
+        before, axes = axes, product
+    value, vector = np.linalg.eigh((before.T @ product + product.T @ before) / 2)
+    return grouped(product @ vector[:, -AXES:] / np.sqrt(np.maximum(value[-AXES:], 1e-12)), np.flatnonzero(centre)), windows
+
+
+def learned(texts: DataFrame, counts: np.ndarray, steps: int) -> tuple[Attention, int]:
+    """The model after all rounds over the ids in `texts` (rows of bucket -2), and how many windows it was shown."""
+    topic, windows = topics(texts, len(counts))
+    model = Attention.for_counts(counts, topic)
+    passes, shown = max(1, -(-steps * BATCH // max(windows, 1))), 0
+    names = sorted(model.weights)
+    for turn in range(ROUNDS if windows else 0):
+
+        def work(rows: Iterator, turn: int = turn) -> tuple[float, np.ndarray]:
+            mine = Attention(model.rows, model.kind, model.within, {n: w.copy() for n, w in model.weights.items()})
+            n = mine.descend((b for ids, lengths in rows for b in mine.share(ids, lengths, turn, ROUNDS, passes)), RATE * (1 - turn / ROUNDS) ** 0.5)
+            return n, n * np.concatenate([(mine.weights[k] - model.weights[k]).ravel() for k in names])
+
+        n, moved = task_sum(texts, len(counts), work)
+        if n:
+            cut = np.cumsum([model.weights[k].size for k in names])[:-1]
+            for k, d in zip(names, np.split(moved / n, cut)):
+                model.weights[k] = (model.weights[k] + d.reshape(model.weights[k].shape)).astype(np.float32)
+        shown += int(n)
+    return model, shown
+
+
 def summed(table: pa.Table) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
     """Distinct hashes, their summed counts, and each row's own hashes."""
     own = [np.frombuffer(x, "<u8") for x in table.column("hashes").to_pylist()]
@@ -146,7 +240,7 @@ def summed(table: pa.Table) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
     return h[first], np.add.reduceat(c, first), own
 
 
-def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k.json", folder: str | None = None, sample: int = SAMPLE, sample_ids: int = SAMPLE_IDS, mix_weights: tuple[float, float, float] = MIX, steps: int = 600) -> DataFrame:
+def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k.json", folder: str | None = None, mix_weights: tuple[float, float, float] = MIX, steps: int = 600) -> DataFrame:
     """doc_id, n_tokens, n_known, train_tokens, base_score, score of every row of docs.
 
     Tokens are the lower-cased words and one end. base_score: add-one word frequencies of the training documents. Both
@@ -181,20 +275,9 @@ def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k
 
     coder = coder_for(path_of())
     counts = np.zeros(coder.total, np.int64)  # as many rows as the vocabulary has
-    for r in asked.where("bucket < 0").select("hashes", "counts").mapInArrow(id_rows, "id long, c long").groupBy("id").agg(F.sum("c").alias("c")).toLocalIterator():
+    for r in asked.where("bucket = -1").select("hashes", "counts").mapInArrow(id_rows, "id long, c long").groupBy("id").agg(F.sum("c").alias("c")).toLocalIterator():
         counts[r.id] = r.c
-    some = docs.where(training & F.col("text").isNotNull()).select("text", F.xxhash64("doc_id").alias("o")).orderBy("o").limit(sample)
-    seqs, left = [], sample_ids
-    for r in some.toLocalIterator():
-        if left <= 0:
-            break
-        ids = np.append(coder.encode(r.text.encode().translate(_LOWER.tobytes()).split())[0], coder.end)[:left]
-        seqs.append(ids)
-        left -= len(ids)
-    lengths = np.array([len(s) for s in seqs], np.int64)
-    model = Attention.for_counts(counts, topics(np.concatenate(seqs), lengths, coder.total) if seqs else None)
-    if seqs:
-        model.train(np.concatenate(seqs), lengths, steps)
+    model, _ = learned(asked.where("bucket = -2"), counts, steps)
 
     def finish(key: tuple, table: pa.Table, replies: pa.Table) -> pa.Table:
         h = np.frombuffer(b"".join(replies.column("hashes").to_pylist()), "<u8")

@@ -230,3 +230,29 @@ def test_pipeline(spark, docs, tmp_path):
     assert 5 not in kept[0] and 6 not in kept[0] and 12 not in kept[0] and len(kept[0]) == docs.count() - 3
     assert kept[1] < kept[0] and kept[2] <= kept[1] and kept[4] == kept[3] and 0 in kept[3]
     assert {r[0] for r in corpus_pipeline.run(spark, folder).select("doc_id").collect()} == kept[4]
+
+
+def test_attention_learns_from_every_training_text(spark):
+    from quadlets.llm import op10_lm_scoring as op10
+
+    plain = [(i, f"common words number {i % 5} again") for i in range(900)]
+    long = [(900 + i, " ".join(f"rare{i}x{k}" for k in range(400))) for i in range(3)]
+    path = tokens.vocabulary("byte_bpe_50k.json")
+    coder, df = op10.coder_for(path), spark.createDataFrame(plain + long + [(999, "heldout only zebra")], "doc_id long, text string")
+    parted = df.selectExpr("doc_id", "text", "doc_id < 999 as train", "cast(doc_id % 3 as int) as __chunk")
+    kept = op10.corpus_counts(parted, "train", 4, lambda: tokens.vocabulary("byte_bpe_50k.json")).where("bucket = -2").persist()
+    lengths = [len(coder.encode(t.encode().split())[0]) + 1 for _, t in plain + long]
+    assert sorted(n for _, x in op10.id_texts(pa_batches(kept), coder.total) for n in x.tolist()) == sorted(lengths)
+    counts = np.zeros(coder.total, np.int64)
+    for ids, _ in op10.id_texts(pa_batches(kept), coder.total):
+        counts += np.bincount(ids, minlength=coder.total)
+    topic, windows = op10.topics(kept, coder.total)
+    assert windows == sum(-(-n // op10.STRIDE) for n in lengths) and ((topic < 6) == (counts > 0)).all()
+    model, shown = op10.learned(kept, counts, 1)
+    assert shown == windows
+    begun = model.for_counts(counts, topic)
+    assert all((model.weights["embed"][model.rows[i]] != begun.weights["embed"][model.rows[i]]).any() for i in np.flatnonzero(counts) if i != coder.end)
+
+
+def pa_batches(df):
+    return df.toArrow().to_batches()
