@@ -256,3 +256,15 @@ def test_attention_learns_from_every_training_text(spark):
 
 def pa_batches(df):
     return df.toArrow().to_batches()
+
+
+def test_every_id_has_seventeen_inputs_before_it_and_windows_of_32():
+    from quadlets.llm.attention import CONTEXT, STRIDE
+
+    ids = np.random.default_rng(4).integers(0, 50, 96)
+    m = Attention.for_counts(np.bincount(ids, minlength=60))
+    whole = m.score(ids, np.array([96]))
+    changed = ids.copy()
+    changed[48 - 17] = (changed[48 - 17] + 1) % 50
+    assert CONTEXT >= 32 and CONTEXT - STRIDE >= 16
+    assert m.score(changed, np.array([96]))[48] != whole[48]
