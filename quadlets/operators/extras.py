@@ -204,24 +204,119 @@ def props_key(events: DataFrame, field: str) -> DataFrame:
     return events.withColumn(field, F.get_json_object("props", f"$.{field}"))
 
 
-def knn_edges(vectors: DataFrame, k: int = 3, probes: int = 8, bits: int = 4, seed: int = 5) -> DataFrame:
-    """src, dst: each vector's k nearest by cosine among vectors that share a sign-pattern of random planes.
+def _packed(vectors: DataFrame, k: int) -> DataFrame:
+    """e, ids: each different vector once, with the k + 1 least ids that have it; nulls and zero vectors have no cosine and go.
 
-    Hyperplane tables keep it an equi join; with `bits` = 0 every vector meets every other (small tables only).
+    Equal vectors are at cosine 1 and ties go by id, so no vector needs more of them.
     """
+    v = vectors.where("vec_id is not null and embedding is not null and exists(embedding, x -> x <> 0)").select(F.col("vec_id").alias("id"), F.col("embedding").alias("e"))
+    some = v.groupBy("e", F.pmod(F.xxhash64("id"), F.lit(16)).alias("salt")).agg(F.slice(F.array_sort(F.collect_set("id")), 1, k + 1).alias("ids"))
+    return some.groupBy("e").agg(F.slice(F.array_sort(F.flatten(F.collect_list("ids"))), 1, k + 1).alias("ids"))
+
+
+def _unit(column) -> "np.ndarray":  # noqa: F821
+    import numpy as np
+
+    e = np.array(column.to_pylist(), np.float64)
+    return e / np.sqrt((e * e).sum(1, keepdims=True))
+
+
+def _nearest(a: "pa.Table", b: "pa.Table", k: int) -> tuple[list, list, list]:  # noqa: F821
+    """Of each id in a, the k best ids in b by (cosine rounded to 9 digits, id), in slices of bounded memory."""
     import numpy as np
 
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x.cast("double") * y), F.lit(0.0), lambda s, x: s + x)
-    v = vectors.select(F.col("vec_id").alias("id"), F.col("embedding").alias("e"))
-    v = v.withColumn("norm", F.sqrt(dot(F.col("e"), F.col("e"))))
+    x, y = _unit(a.column("e")), _unit(b.column("e"))
+    ids = [np.array(r) for r in b.column("ids").to_pylist()]
+    flat, at = np.concatenate(ids), np.repeat(np.arange(len(ids)), [len(r) for r in ids])
+    src, dst, cosine = [], [], []
+    step = max(1, (1 << 22) // len(flat))
+    for lo in range(0, len(x), step):
+        c = np.round(x[lo : lo + step] @ y.T, 9)[:, at]
+        for own, row in zip(a.column("ids")[lo : lo + step].to_pylist(), c):
+            kept = np.flatnonzero(row >= np.partition(row, -min(k + 1, len(row)))[-min(k + 1, len(row))])
+            kept = kept[np.lexsort((flat[kept], -row[kept]))]
+            for i in own:
+                best = kept[flat[kept] != i][:k]
+                src += [i] * len(best)
+                dst += flat[best].tolist()
+                cosine += row[best].tolist()
+    return src, dst, cosine
+
+
+def knn_edges(vectors: DataFrame, k: int = 3, recall: float = 0.95, bits: int | None = None, seed: int = 5, block: int = 1024, most_tables: int = 64) -> DataFrame:
+    """src, dst: each vector's k nearest by cosine (ties by id), undirected.
+
+    With `bits` = 0 the search is exact: blocks of vectors meet pairwise, two blocks a group, so every vector is sent once
+    to each block.
+    Else vectors meet in buckets of random planes through the medians of a sample. There are enough planes that a
+    bucket holds about `block` vectors, whatever their number, and enough tables that the true nearest of 200 vectors,
+    found by an exact scan, share a bucket in `recall` of cases; if `most_tables` do not do, the search is exact.
+    """
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    v = _packed(vectors, k).persist()
+    n = v.count()
+    if bits is None:
+        bits = max(0, int(np.ceil(np.log2(max(n, 1) / block))))
+    tables = 0
     if bits:
-        size = len(vectors.select("embedding").first()[0])
-        planes = np.random.default_rng(seed).normal(size=(probes, bits, size))
-        key = F.array(*(F.concat(F.lit(f"{t}:"), *(F.when(dot(F.col("e"), F.array(*(F.lit(float(x)) for x in p))) > 0, "1").otherwise("0") for p in planes[t])) for t in range(probes)))
-        v = v.withColumn("key", F.explode(key))
+        sample = v.orderBy(F.xxhash64("e", F.lit(seed))).limit(1000).toArrow()
+        asked = sample.slice(0, 200)
+
+        def scan(batches):
+            for batch in batches:
+                if len(batch):
+                    b = pa.Table.from_batches([batch])
+                    s, d, c = _nearest(asked, b, k)
+                    where = {i: r for r, x in enumerate(b.column("ids").to_pylist()) for i in x}
+                    yield pa.record_batch({"s": pa.array(s, pa.int64()), "d": pa.array(d, pa.int64()), "c": pa.array(c, pa.float64()), "f": b.column("e").combine_chunks().take(pa.array([where[i] for i in d], pa.int64())).cast(pa.list_(pa.float64()))})
+
+        w = Window.partitionBy("s").orderBy(F.desc("c"), "d")
+        true = v.mapInArrow(scan, "s long, d long, c double, f array<double>").withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).toArrow()
+        own = {i: r for r, x in enumerate(asked.column("ids").to_pylist()) for i in x}
+        units = _unit(sample.column("e"))
+        planes = np.random.default_rng(seed).normal(size=(most_tables * bits, units.shape[1]))
+        middle = np.median(units @ planes.T, axis=0)
+        left, right = units[[own[i] for i in true.column("s").to_pylist()]], _unit(true.column("f"))
+        same = ((left @ planes.T > middle) == (right @ planes.T > middle)).reshape(-1, most_tables, bits).all(2)
+        found = np.maximum.accumulate(same, axis=1).mean(0)
+        tables = int(np.argmax(found >= recall)) + 1 if (found >= recall).any() else 0
+
+    def meet(key, table):
+        src, dst, c = [], [], []
+        a = b = table
+        if "mine" in table.column_names:
+            a, b = table.filter(table.column("mine")), table.filter(pc.invert(table.column("mine")))
+        for x in (a.slice(lo, block) for lo in range(0, len(a), block)):
+            for out, more in zip((src, dst, c), _nearest(x, b, k) if len(b) else ()):
+                out += more
+        return pa.table({"id": pa.array(src, pa.int64()), "o": pa.array(dst, pa.int64()), "c": pa.array(c, pa.float64())})
+
+    kind = "id long, o long, c double"
+    if tables:
+        planes, middle = planes[: tables * bits], middle[: tables * bits]
+
+        def keyed(batches):
+            for batch in batches:
+                if len(batch):
+                    bit = (_unit(batch.column(0)) @ planes.T > middle).reshape(-1, tables, bits)
+                    code = bit @ (1 << np.arange(bits)) + (np.arange(tables) << bits)
+                    yield pa.record_batch({"e": batch.column(0), "ids": batch.column(1), "keys": pa.array(code.tolist(), pa.list_(pa.int64()))})
+
+        near = v.mapInArrow(keyed, f"e {v.schema['e'].dataType.simpleString()}, ids array<long>, keys array<long>").select("e", "ids", F.explode("keys").alias("key")).groupBy("key").applyInArrow(meet, kind)
     else:
-        v = v.withColumn("key", F.lit("all"))
-    o = v.select(F.col("id").alias("o"), F.col("e").alias("f"), F.col("norm").alias("m"), "key")
-    near = v.join(o, "key").where("id != o").select("id", "o", F.round(dot(F.col("e"), F.col("f")) / (F.col("norm") * F.col("m")), 9).alias("c")).distinct()
+        # a pair of blocks a task: every vector goes once with its own block as asking, and once to every block as asked
+        blocks = max(1, -(-n // block))
+        b = v.withColumn("b", F.pmod(F.xxhash64("e"), F.lit(blocks)))
+        every = F.sequence(F.lit(0), F.lit(blocks - 1))
+        asking = b.select("e", "ids", F.lit(True).alias("mine"), F.col("b").cast("int").alias("p"), F.explode(every).alias("q"))
+        others = b.select("e", "ids", F.lit(False).alias("mine"), F.explode(every).alias("p"), F.col("b").cast("int").alias("q"))
+        near = asking.union(others).groupBy("p", "q").applyInArrow(meet, kind)
     w = Window.partitionBy("id").orderBy(F.desc("c"), "o")
-    return graph.normalize_edges(near.withColumn("r", F.row_number().over(w)).where(F.col("r") <= k), "id", "o")
+    best = near.distinct().withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).select("id", "o")
+    # ids beyond the k + 1 least of equal vectors: their nearest are the k least, as any other's with that vector
+    lesser = v.where(F.size("ids") == k + 1).select("e", F.slice("ids", 1, k).alias("first"), F.col("ids")[k].alias("last"))
+    rest = vectors.select(F.col("vec_id").alias("id"), F.col("embedding").alias("e")).join(lesser, "e").where("id > last").select("id", F.explode("first").alias("o"))
+    return graph.normalize_edges(best.union(rest), "id", "o")
