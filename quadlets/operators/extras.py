@@ -22,6 +22,16 @@ def shared_lines(docs: DataFrame, least_chars: int = 20, most_docs: int = 50) ->
     return co_occurrence(lines.join(groups, "line"), "line", "doc_id")
 
 
+def common_lines(docs: DataFrame, least_chars: int = 20, most_docs: int = 50) -> DataFrame:
+    """line, doc_id, first_doc, docs: members of every line found in more than `most_docs` documents, which shared_lines leaves out.
+
+    All pairs of a line's members are edges: a row per member is the exact form of that clique, linear in the input.
+    """
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).where(F.length("line") >= least_chars).distinct()
+    groups = lines.groupBy("line").agg(F.count("*").alias("docs"), F.min("doc_id").alias("first_doc")).where(F.col("docs") > most_docs)
+    return lines.join(groups, "line").select("line", "doc_id", "first_doc", "docs")
+
+
 def extract_links(pages: DataFrame) -> DataFrame:
     """page_id, path of every distinct href in a page."""
     return pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("path")).distinct()

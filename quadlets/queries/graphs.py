@@ -204,6 +204,7 @@ add("event_time_buckets", lambda s, d: extras.time_bucket(tables.table(s, d, "ev
 add("session_graphs", lambda s, d: extras.gap_sessions(tables.table(s, d, "events"), 30), "with e as (select user_id, event_id, epoch_us(ts) as t from events), f as (select *, cast(coalesce(t - lag(t) over (partition by user_id order by t, event_id), 4611686018427387904) > 1800000000 as bigint) as new from e), g as (select *, sum(new) over (partition by user_id order by t, event_id) as s from f) select user_id, min(t) as start_us, count(*) as events from g group by user_id, s")
 add("link_edges", lambda s, d: extras.extract_links(tables.table(s, d, "pages")), "select distinct page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) as path from pages")
 add("shared_line_edges", lambda s, d: recipes.doc_lines(s, d), sp.GRAPH_SQL["doc_lines"])
+add("common_line_members", lambda s, d: extras.common_lines(tables.table(s, d, "documents", ["doc_id", "text"])), "with l as (select distinct doc_id, line from (select doc_id, unnest(string_split(text, chr(10))) as line from documents) x where length(line) >= 20), g as (select line, min(doc_id) as first_doc, count(*) as docs from l group by line having count(*) > 50) select line, doc_id, first_doc, docs from l join g using (line)")
 add("knn_edges", lambda s, d: extras.knn_edges(tables.table(s, d, "embeddings"), 3, bits=0))
 add("knn_edges_hashed", lambda s, d: extras.knn_edges(tables.table(s, d, "embeddings"), 3))
 
