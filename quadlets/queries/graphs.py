@@ -125,7 +125,7 @@ add("group_guarded_distinct", on(MAIN, lambda e: extras.type_counts(extras.dedup
 add("group_raw_duplicates", on(MAIN, lambda e: measures.measured_duplicates(e, 8)))
 add("group_k4_kernel", on("doc_lines", lambda e: baselines.group_partition(e, 4, "k4", "owned").agg(F.count("*").alias("n"))), FOUND["k4_count_relational"][1])
 add("group_matcher_distinct_paths", on(MAIN, lambda e: baselines.group_partition(e, 4, "matcher", pattern="path").select("vs").distinct().agg(F.count("*").alias("n"))), NON["path"])
-add("brute_force", on("co_event10", lambda e: text(baselines.brute_force(e.where("src < 400 and dst < 400")))), sp.sets("co_event10").replace("from e ab", "from e ab") .replace(sp.GRAPH_SQL["co_event10"], f"select * from ({sp.GRAPH_SQL['co_event10']}) x where src < 400 and dst < 400") + f" select gtype, {vs_sql()} as vs from q")
+add("brute_force_nation_trade", on("nation_trade", lambda e: text(baselines.brute_force(e))), sp.sets("nation_trade") + f" select gtype, {vs_sql()} as vs from q")
 add("compare_runs", on(MAIN, lambda e: extras.compare_runs(en.graphlets(e, 3, emit="counts"), counts.closed_form(e))), sp.induced_counts(MAIN).replace(" select 'path' as gtype", ", r as (select 'path' as gtype", 1) + ") select gtype, n as n_a, n as n_b, true as equal from r")
 
 # probabilistic graphs
