@@ -13,16 +13,16 @@ from quadlets.llm.common import written
 from quadlets.llm.op01_substring_dedup import substring_dedup
 from quadlets.llm.op02_near_dedup import near_duplicates
 from quadlets.llm.op04_decontamination import decontaminate
-from quadlets.llm.op07_language_id import UNKNOWN, held_out, language_id
+from quadlets.llm.op07_language_id import held_out, language_id
 from quadlets.llm.op08_packing import pack
 
 ORACLE_SQL = None
 
 
 def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language can be told; null texts and texts without a letter go."""
-    found = language_id(docs, ~held_out())
-    return found.where(F.col("lang_pred") != UNKNOWN).select(*docs.columns)
+    """Documents whose language the profiles tell; null texts, texts without a letter, and texts that share no n-gram
+    with any language's profile go. Where no language could be learned, all texts with letters stay."""
+    return language_id(docs, ~held_out(), told="__told").where("__told").select(*docs.columns)
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -133,23 +133,33 @@ class RankOrder:
         return self.names[best], float(1 - away[best] / rest.min()) if len(rest) and rest.min() > 0 else 1.0 - float(away[best])
 
 
-def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_top: int = TEXT_TOP) -> DataFrame:
+    def tells(self, text: str | None) -> bool:
+        """Whether the text has letters and shares an n-gram with a profile; letters do where nothing could be learned."""
+        away = self.distances(text) if text else None
+        return bool(away.min() < 1) if away is not None else not self.names and bool(text) and bool(_WORDS.search(text))
+
+
+def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_top: int = TEXT_TOP, told: str | None = None) -> DataFrame:
     """All columns of docs, and lang_pred, lang_score (columns of these names are replaced).
 
+    `told` names a further column: whether the profiles tell the text's language (RankOrder.tells).
+
     Only text and lang of the rows that `training` selects are learned from. Null texts and texts without a letter
     get "und" and 0; ties go to the first name in alphabetical order; an empty table gives an empty result.
     """
     model = RankOrder(learn(docs, training, profile), text_top)
-    out = docs.drop("lang_pred", "lang_score")
+    out = docs.drop("lang_pred", "lang_score", *([told] if told else []))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = [model(t) for t in batch.column(batch.schema.names.index("text")).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64())], [*batch.schema.names, "lang_pred", "lang_score"])
+            texts = batch.column(batch.schema.names.index("text")).to_pylist()
+            got = [model(t) for t in texts]
+            more = [pa.array([model.tells(t) for t in texts], pa.bool_())] if told else []
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64()), *more], [*batch.schema.names, "lang_pred", "lang_score", *([told] if told else [])])
 
     from pyspark.sql import types as T
 
-    return out.mapInArrow(run, T.StructType([*out.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("lang_score", T.DoubleType())]))
+    return out.mapInArrow(run, T.StructType([*out.schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("lang_score", T.DoubleType()), *([T.StructField(told, T.BooleanType())] if told else [])]))
 
 
 def held_out(fold: int = 5) -> Column:
