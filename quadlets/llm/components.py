@@ -17,6 +17,7 @@ def components(edges: DataFrame, most_rounds: int = 60, one_task: int = FOREST /
 
     Large-star and small-star rounds: each node's larger neighbours are hung on its least neighbour, then its smaller
     ones, until nothing moves. Rounds are checkpointed to the shared folder, so lost executors cost no earlier round.
+    Raises if nodes still move after `most_rounds`.
     Self-loops and repeated edges are fine; no edges give no rows. Up to `one_task` edges, whose number is checked, a
     single task joins them all and no round is needed; both ways give the same rows.
     """
@@ -75,6 +76,6 @@ def components(edges: DataFrame, most_rounds: int = 60, one_task: int = FOREST /
         now = ordered(small).checkpoint()
         state = now.agg(F.count("*").alias("n"), F.sum(F.hash("a", "b").cast("long")).alias("h")).first()
         if (state.n, state.h) == before:
-            break
+            return labelled(now)
         before = (state.n, state.h)
-    return labelled(now)
+    raise RuntimeError(f"components still move after {most_rounds} rounds")

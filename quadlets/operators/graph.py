@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from functools import reduce
+from itertools import count
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -37,20 +38,24 @@ def with_order(edges: DataFrame, by: str = "degree") -> DataFrame:
     return edges.join(a, "src").join(b, "dst")
 
 
-def degeneracy(edges: DataFrame, most_rounds: int = 50) -> DataFrame:
-    """id, core: core numbers by repeated h-index of neighbours; a few rounds suffice as they only fall."""
+def degeneracy(edges: DataFrame, most_rounds: int | None = None) -> DataFrame:
+    """id, core: core numbers by repeated h-index of neighbours, until none falls.
+
+    Dense graphs take a few rounds, a chain half as many as it has vertices. Raises if `most_rounds` are not enough.
+    """
     arcs = edges.select(F.col("src").alias("a"), F.col("dst").alias("b")).union(edges.select("dst", "src"))
     core = degrees(edges).withColumnRenamed("deg", "core").persist()
-    for _ in range(most_rounds):
+    for turn in count(1):
         near = arcs.join(core.select(F.col("id").alias("b"), "core"), "b").groupBy("a").agg(F.sort_array(F.collect_list("core"), asc=False).alias("c"))
         h = near.select(F.col("a").alias("id"), F.expr("cast(size(filter(transform(c, (x, i) -> x >= i + 1), x -> x)) as bigint)").alias("core"))
-        h = h.persist()  # else every round computes all rounds before it
+        h = h.localCheckpoint() if turn % 10 == 0 else h.persist()  # else every round computes all rounds before it
         moved = h.join(core.withColumnRenamed("core", "old"), "id").where("core < old").limit(1).count()
         core.unpersist()
         core = h
         if not moved:
-            break
-    return core
+            return core
+        if turn == most_rounds:
+            raise RuntimeError(f"core numbers still fall after {most_rounds} rounds")
 
 
 def dense_order(edges: DataFrame) -> DataFrame:
