@@ -8,6 +8,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from quadlets.llm.common import shared_folder
+
 #: Nodes that a task contracts at a time.
 FOREST = 500_000
 
@@ -23,9 +25,7 @@ def components(edges: DataFrame, most_rounds: int = 60, one_task: int = FOREST /
     """
     spark = edges.sparkSession
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        import tempfile
-
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="quadlets-"))
+        spark.sparkContext.setCheckpointDir(shared_folder(spark))
 
     def ordered(df: DataFrame) -> DataFrame:
         return df.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()

@@ -8,6 +8,7 @@ has end every match at once, so only stretches of known words that are long enou
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -15,7 +16,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from quadlets.llm.common import Rolling, plan_bytes, written
+from quadlets.llm.common import release, slice_hashes, text_bytes, written
 
 WINDOW = 13
 #: Items are taken in groups of at most this many bytes, so an automaton's size has a bound whatever the benchmark's.
@@ -34,7 +35,7 @@ def word_hashes(text: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nda
     inside = _IN_WORD[buf].view(np.int8)
     edge = np.diff(inside, prepend=np.int8(0), append=np.int8(0))
     start, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
-    return Rolling(buf).slices(start, end), buf, start, end
+    return slice_hashes(buf, start, end), buf, start, end
 
 
 class SuffixAutomaton:
@@ -105,11 +106,9 @@ class SuffixAutomaton:
             sep = np.frombuffer(b" ".join(known), np.uint8)
             size = np.array([len(w) for w in known])
             stop = np.cumsum(size + 1) - 1
-            hashes = Rolling(sep).slices(stop - size, stop)
-            self.number = np.argsort(hashes, kind="stable")
-            self.hashes = hashes[self.number]
+            self.hashes = np.unique(slice_hashes(sep, stop - size, stop))
         else:
-            self.number, self.hashes = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+            self.hashes = np.zeros(0, np.uint64)
 
     def walk(self, words: list[int], size: int) -> Iterator[int | None]:
         """After each word, the state of the last `size` words if they occur in the items, else None."""
@@ -128,8 +127,11 @@ class SuffixAutomaton:
             yield state if matched >= size else None
 
     def hits(self, text: bytes) -> tuple[int, np.ndarray, set]:
-        """Words of the text, which are hit, and the items whose windows occur."""
-        hashes, _, _, _ = word_hashes(text)
+        """Words of the text, which are hit, and the items whose windows occur.
+
+        Hashes only find the stretches that may be known; their words are then looked up by their bytes.
+        """
+        hashes, buf, start, end = word_hashes(text)
         n, hit, items = len(hashes), np.zeros(len(hashes) + 1, np.int32), set()
         if not n or not len(self.hashes):
             return n, hit[:n] > 0, items
@@ -138,8 +140,9 @@ class SuffixAutomaton:
         edge = np.diff(known.view(np.int8), prepend=np.int8(0), append=np.int8(0))
         first, stop = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
         long = stop - first >= self.least
+        raw = buf.tobytes() if long.any() else b""
         for a, b in zip(first[long].tolist(), stop[long].tolist()):
-            words = self.number[at[a:b]].tolist()
+            words = [self.words.get(raw[x:y], -1) for x, y in zip(start[a:b].tolist(), end[a:b].tolist())]
             for size in self.sizes:
                 if b - a < size:
                     break
@@ -152,12 +155,20 @@ class SuffixAutomaton:
 
 
 def automata(benchmark: DataFrame, window: int, item_bytes: int = ITEM_BYTES) -> Iterator[SuffixAutomaton]:
-    """One automaton per group of items. One group is what the driver holds at a time."""
-    groups = max(1, 4 * plan_bytes(benchmark) // item_bytes)
-    tagged = benchmark.select("item_id", "text").withColumn("g", F.pmod(F.xxhash64("item_id", "text"), F.lit(groups)))
-    for g in range(groups):
+    """One automaton per group of items of about `item_bytes` together (an item that is longer makes it larger); the
+    benchmark is read once, in the order of the groups, and the driver holds one group at a time."""
+    groups = text_bytes(benchmark) // item_bytes + 1
+    tagged = benchmark.select(F.col("item_id").alias("item"), F.col("text").alias("words"), F.pmod(F.xxhash64("item_id", "text"), F.lit(groups)).alias("g"))
+    rows = tagged.where("words is not null").repartitionById(groups, F.col("g").cast("int")).toLocalIterator()
+    some = False
+    for _, part in groupby(rows, key=lambda r: r.g):
+        made = SuffixAutomaton(window)
+        made.build([(r.item, r.words.encode()) for r in part])
+        some = True
+        yield made
+    if not some:
         made = SuffixAutomaton(window)
-        made.build([(r.item_id, (r.text or "").encode()) for r in tagged.where(F.col("g") == g).collect()])
+        made.build([])
         yield made
 
 
@@ -187,16 +198,20 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, p
 
     `contaminated`: some word is hit, and hit words are at least `percent` of 100 of all. clean_text lacks the hit
     spans. Null texts have no words; repeated items count by item_id; columns of docs with these names are replaced;
-    an empty benchmark hits nothing; an empty table gives an empty result. A benchmark of several groups takes a pass
-    over the documents for each, and what a pass has found is written before the next, so memory stays bounded.
+    an empty benchmark hits nothing; an empty table gives an empty result; a null item_id counts as the item "None". A
+    benchmark of k times `item_bytes` takes about k + 1 passes over the documents, and what a pass has found is written
+    before the next, so memory stays bounded.
     """
     names = [f.name for f in FOUND]
     out = docs.drop(*names, "contaminated")
     n_in = len(out.columns)
     at = out.schema.names.index("text")
     schema = T.StructType([*out.schema.fields, *FOUND])
+    shared = None
     for k, made in enumerate(automata(benchmark, window, item_bytes)):
-        out = written(out, "decontaminated") if k else out
+        if k:
+            out = written(out, "decontaminated")
+            shared.destroy()
         shared = docs.sparkSession.sparkContext.broadcast(made)
 
         def run(batches: Iterator[pa.RecordBatch], k=k, shared=shared) -> Iterator[pa.RecordBatch]:
@@ -206,6 +221,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, p
                 got = [mark(shared.value, *x) for x in zip(texts, *before)]
                 more = [pa.array([g[i] for g in got], kind) for i, kind in enumerate(KINDS)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:n_in], *more], schema.names)
+            release()
 
         out = out.mapInArrow(run, schema)
     return out.withColumn("contaminated", (F.col("n_hit") > 0) & (100 * F.col("n_hit") >= percent * F.col("n_words")))

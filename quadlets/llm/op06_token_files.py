@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.common import chunk_count, safe_path
+from quadlets.llm.common import chunk_count, release, safe_path
 
 ROW_GROUP_BYTES = 16 << 20
 PAGE_BYTES = 64 << 10
@@ -32,18 +32,23 @@ def writer_options(dictionary: bool) -> dict[str, str]:
 
 
 def write_token_files(docs: DataFrame, path: str, vocabulary: str = "word_bpe_49k.json", folder: str | None = None, end_id: int | None = END_ID, dictionary: bool = True, parts: int | None = None) -> None:
-    """Writes doc_id, n_tokens and ids array<int> in ascending doc_id order. Null text is empty (the end id alone)."""
+    """Writes doc_id, n_tokens and ids array<int> in ascending doc_id order, null ids last.
+
+    Null text is empty (the end id alone); rows with one doc_id stand together in any order; other columns are not
+    written; an empty table gives files without rows.
+    """
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         place = tokens.vocabulary(vocabulary, folder)
-        tail = tokens.as_bytes([end_id]) if end_id is not None else b""
         for batch in batches:
-            for lo in range(0, len(batch), 500):
-                part = batch.slice(lo, 500)
-                raw = [x + tail for x in tokens.ids_bytes(place, [t or "" for t in part.column("text").to_pylist()])]
-                n = np.array([len(x) // 4 for x in raw], np.int64)
-                flat = pa.array(np.frombuffer(b"".join(raw), "<u4").astype(np.int32))
-                yield pa.record_batch({"doc_id": part.column("doc_id"), "n_tokens": pa.array(n), "ids": pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)).astype(np.int32)), flat)})
+            for lo in range(0, len(batch), 1000):
+                part = batch.slice(lo, 1000)
+                ids, n = tokens.flat_ids(place, [t or "" for t in part.column("text").to_pylist()])
+                if end_id is not None:
+                    ids, n = np.insert(ids, np.cumsum(n), end_id), n + 1
+                cut = np.append(0, np.cumsum(n)).astype(np.int32)
+                yield pa.record_batch({"doc_id": part.column("doc_id"), "n_tokens": pa.array(n), "ids": pa.ListArray.from_arrays(pa.array(cut), pa.array(ids.astype(np.int32)))})
+        release()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     dealt = docs.select("doc_id", "text").repartitionByRange(parts or chunk_count(docs), F.col("doc_id").asc_nulls_last()).sortWithinPartitions(F.col("doc_id").asc_nulls_last())

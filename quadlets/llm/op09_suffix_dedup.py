@@ -12,8 +12,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from quadlets.llm.common import Rolling, expand
-from quadlets.llm.repeats import Units, remove_repeats
+from quadlets.llm.common import expand
+from quadlets.llm.repeats import Units, remove_repeats, unit_grams
 
 SHALLOW = 24
 WORD = 8
@@ -112,9 +112,7 @@ def suffix_classes(units: Units, buf: np.ndarray, ends: np.ndarray, owners: np.n
     begin, counts = ends - 1 - size, size - units.window + 1
     value = np.repeat(owners, counts)
     grams = size - units.gram + 1
-    roll = Rolling(buf)
-    at = expand(begin, grams)
-    anchor = np.minimum.reduceat(roll.slices(at, at + units.gram), np.cumsum(grams) - grams)
+    anchor = np.minimum.reduceat(unit_grams(units, buf, begin, ends)[expand(begin, grams)], np.cumsum(grams) - grams)
     order = np.argsort(anchor, kind="stable")
     new = np.append(True, anchor[order[1:]] != anchor[order[:-1]])
     group = np.cumsum(new) - 1
@@ -133,10 +131,13 @@ def suffix_dedup(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ("d
     """Removes every byte covered by a `window`-byte string that also starts in a document with a smaller doc_id.
 
     Returns the carried columns, n_bytes, n_removed, n_spans, spans (flat pairs of byte offsets) and kept (binary: a
-    span may cut a character). Null text is empty; ties in doc_id count as one document; other columns are ignored.
+    span may cut a character). Null text is empty; ties in doc_id count as one document; a null doc_id counts as the
+    largest; doc_id must be an integer (TypeError otherwise); an empty table gives an empty result; other columns are
+    ignored unless carried, and none is carried under a result's name.
     """
+    carry = tuple(c for c in carry if c not in ("n_bytes", "n_removed", "n_spans", "spans", "kept"))
     out = remove_repeats(docs, Units(words=False, window=window, gram=min(24, window)), suffix_classes, carry)
-    return out.select(*carry, F.col("n_units").alias("n_bytes"), "n_removed", (F.size("spans") / 2).cast("long").alias("n_spans"), "spans", "kept")
+    return out.select(*carry, F.col("__units").alias("n_bytes"), F.col("__removed").alias("n_removed"), (F.size("__spans") / 2).cast("long").alias("n_spans"), F.col("__spans").alias("spans"), F.col("__kept").alias("kept"))
 
 
 def op9_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,19 +1,18 @@
-"""Scores whole texts with a causal self-attention model mixed with the corpus' own word frequencies.
+"""Scores whole texts with a causal self-attention model over subword ids.
 
-A word is the subword ids of the word with a blank before it, then a boundary, so that the ids of different words are
-never prefixes of each other; a text ends with an end id. The model's probability of a token mixes three causal parts
-by the fixed weights `MIX`: the attention model's product over the word's ids, the word's smoothed frequency in the
-training documents, and how often the text itself has had the word so far.
+A text is the ids of its lower-cased words, each with a blank before it (so words part themselves), and an end id. Every id's
+probability is `MODEL` parts the attention model's, given the ids before it, and the rest its add-one frequency in the
+training documents; a text's score is the sum over its ids.
 
-Word counts cover every training document: chunks of documents send each distinct word's hash and count once to
-buckets of the hash space, and buckets answer the corpus counts of the words a chunk asked for. So a frequent word
-costs a row per chunk, and no task holds all words. Counts of subword ids cover all training documents as well.
+Word counts, for `n_known` and `base_score`, cover every training document: chunks of documents send each distinct word's
+hash and count once to buckets of the hash space, and buckets answer the corpus counts of the words a chunk asked for. So
+a frequent word costs a row per chunk, and no task holds all words. Counts of subword ids by the ids before them cover
+all training documents as well; they shape the model's classes.
 
 The attention weights learn from every id of every training document. The first job keeps the documents' ids; in each
 of `ROUNDS` rounds all tasks start from the same weights, take steps over their share of the windows, and the mean of
-their weights, by windows, is the next round's start. Small corpora are passed over again until `steps` batches are
-had. Groups of ids that occur in the same texts come from two products with the text-id matrix of all documents.
-The weights depend on how the ids are dealt to tasks; one run has one set of weights.
+their weights, by windows, is the next round's start. A task has enough texts for about `steps` steps; small corpora are
+passed over again in one task until these are had. The weights depend on how the ids are dealt to tasks; one run has one set of weights.
 """
 
 from __future__ import annotations
@@ -23,54 +22,52 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.attention import BATCH, STRIDE, Attention, grouped, text_products
-from quadlets.llm.common import U64, Rolling, chunk_count, chunked, texts_of, written
-from quadlets.llm.op02_near_dedup import _LOWER
+from quadlets.llm.attention import BATCH, BEFORE, CONTEXT, Attention, before_counts
+from quadlets.llm.common import U64, chunk_count, chunked, expand, release, slice_hashes, written
 
 #: Rounds of training, Adam's rate in the first, and slices of a sum over tasks.
-ROUNDS, RATE, SLICES = 6, 4e-3, 8
-#: Axes of the text-id matrix, and how many more the search for them keeps.
-AXES, SPARE = 4, 3
-#: Weights of the attention model and of the text's own words so far, and after how many tokens the latter has half of its
-#: weight; the corpus frequency has the rest.
-MIX = (0.2, 0.3, 40.0)
+ROUNDS, RATE, SLICES = 6, 6e-3, 8
+#: Weight of the attention model; the ids' frequency has the rest.
+MODEL = 0.95
+#: Slices of the table of id counts.
+COUNT_SLICES = 64
 #: Hash that stands for the end of a text.
 END = U64(0xFFFFFFFFFFFFFFFF)
 
 
-def words_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, list[list[bytes]]]:
-    """Hashes of all words, words per text, and the lower-cased words."""
-    lower = [t.translate(_LOWER.tobytes()).split() for t in texts]
-    count = np.array([len(w) for w in lower], np.int64)
-    raw = b" ".join(b" ".join(w) for w in lower if w)
-    if not raw:
-        return np.zeros(0, U64), count, lower
-    buf = np.frombuffer(raw, np.uint8)
-    gap = np.flatnonzero(buf == 32)
-    return Rolling(buf).slices(np.concatenate([[0], gap + 1]), np.concatenate([gap, [len(buf)]])), count, lower
-
-
-def recurrences(hashes: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of each token: its place in its text, and how often the text has had it before."""
-    text = np.repeat(np.arange(len(lengths)), lengths)
-    first = np.cumsum(lengths) - lengths
-    order = np.lexsort((hashes, text))
-    new = np.append(True, (hashes[order[1:]] != hashes[order[:-1]]) | (text[order[1:]] != text[order[:-1]])) if len(order) else np.zeros(0, bool)
-    start = np.flatnonzero(new)
-    before = np.empty(len(hashes), np.int64)
-    before[order] = np.arange(len(order)) - np.repeat(start, np.diff(np.append(start, len(order))))
-    return np.arange(len(hashes)) - first[text], before
-
-
-def pieces(texts: list[bytes], most: int = 1 << 19) -> Iterator[tuple[int, int]]:
+class Words:
+    """The lower-cased words of some texts: distinct ones, their hashes, each word's number among them, words per text."""
+
+    def __init__(self, texts: pa.Array) -> None:
+        split = pc.ascii_split_whitespace(pc.ascii_lower(texts))
+        coded = split.values.dictionary_encode()
+        self.distinct = coded.dictionary.to_pylist()
+        number, cut = coded.indices.to_numpy(zero_copy_only=False), np.asarray(split.offsets)
+        if "" in self.distinct:  # what stands before a blank at the start, or after one at the end, is no word
+            word = number != self.distinct.index("")
+            cut = np.append(0, np.cumsum(word))[cut]
+            number = number[word]
+        self.number, self.count = number, np.diff(cut).astype(np.int64)
+        raw = [w.encode() for w in self.distinct]
+        stop = np.cumsum(np.fromiter(map(len, raw), np.int64, len(raw)))
+        start = np.append(0, stop)[:-1]
+        self.hashes = slice_hashes(np.frombuffer(b"".join(raw), np.uint8), start, stop) if raw else np.zeros(0, U64)
+
+    def tokens(self) -> np.ndarray:
+        """Where the texts' ends stand among all tokens (words and ends)."""
+        return np.cumsum(self.count + 1) - 1
+
+
+def pieces(texts: pa.Array, most: int = 1 << 19) -> Iterator[tuple[int, int]]:
     """Ranges of texts of about `most` bytes together."""
     lo = size = 0
-    for i, t in enumerate(texts):
-        size += len(t)
+    for i, n in enumerate(pc.binary_length(texts).to_pylist()):
+        size += n
         if size >= most:
             yield lo, i + 1
             lo, size = i + 1, 0
@@ -78,73 +75,105 @@ def pieces(texts: list[bytes], most: int = 1 << 19) -> Iterator[tuple[int, int]]
         yield lo, len(texts)
 
 
-class Words:
-    """Subword ids of lower-cased words, with the boundary; ids are shifted by nothing, boundary and end come after them."""
+def text_column(table: pa.Table) -> pa.Array:
+    """The texts of a table, empty for null."""
+    return pc.fill_null(table.column("text").cast(pa.large_string()).combine_chunks(), "")
+
+
+class Coder:
+    """Subword ids of lower-cased words; the end id comes after the vocabulary's."""
 
     def __init__(self, path: str) -> None:
-        self.size = tokens.tokenizer(path).get_vocab_size()
-        self.boundary, self.end = self.size, self.size + 1
-        self.total = self.size + 2
-        tail = np.array([self.boundary], "<i4").tobytes()
-        self.cache = tokens.UnitCache(tokens.byte_level(path).words, lambda ids: ids + tail)
+        self.end = tokens.tokenizer(path).get_vocab_size()
+        self.total = self.end + 1
+        self.cache = tokens.UnitCache(tokens.byte_level(path).words)
 
-    def encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all words, and ids per word."""
-        got = self.cache.values(words)
-        return np.frombuffer(b"".join(got), "<i4"), np.fromiter(map(len, got), np.int64, len(got)) // 4
+    def encode(self, words: Words) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts one after the other, each with its end, and ids per text."""
+        ids = [b"" if not w else x for w, x in zip(words.distinct, self.cache.values(words.distinct))]
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        pool = np.append(np.frombuffer(b"".join(ids), "<u4").astype(np.int64), self.end)
+        n, start = np.ones(len(words.number) + len(words.count), np.int64), np.full(len(words.number) + len(words.count), len(pool) - 1)
+        word = np.ones(len(n), bool)
+        word[words.tokens()] = False
+        n[word], start[word] = size[words.number], (np.cumsum(size) - size)[words.number]
+        per = np.add.reduceat(n, words.tokens() - words.count) if len(words.count) else n
+        return pool[expand(start, n)], per
 
 
-_coders: dict[str, Words] = {}
+_coders: dict[str, Coder] = {}
 
 
-def coder_for(path: str) -> Words:
+def coder_for(path: str) -> Coder:
     """One per process, so its cache serves every task of a worker."""
     if path not in _coders:
-        _coders[path] = Words(path)
+        _coders[path] = Coder(path)
     return _coders[path]
 
 
+def added(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct keys, sorted, and their summed counts."""
+    k, c = np.concatenate(keys), np.concatenate(counts)
+    order = np.argsort(k, kind="stable")
+    k, c = k[order], c[order]
+    first = np.flatnonzero(np.append(True, k[1:] != k[:-1])) if len(k) else np.zeros(0, np.int64)
+    return k[first], np.add.reduceat(c, first) if len(first) else c
+
+
+def binary_rows(names: tuple[str, ...], rows: list[tuple]) -> pa.Table:
+    """int32 columns, the last two binary."""
+    return pa.table({n: pa.array([r[i] for r in rows], pa.int32() if i < len(names) - 2 else pa.binary()) for i, n in enumerate(names)})
+
+
 def corpus_counts(parted: DataFrame, training: str, nb: int, path_of: Callable[[], str]) -> DataFrame:
     """bucket, chunk, hashes, counts: a chunk's distinct words with their counts in its training documents.
 
-    Bucket -1 has the counts of subword ids instead, and bucket -2 ids and lengths of the training documents, in rows
-    of about 512 KB of text. Words of other documents are sent with a count of 0: they ask.
+    Words of other documents are sent with a count of 0: they ask. Bucket -2 has ids and lengths of the training documents,
+    in rows of about 512 KB of text; buckets -3, -4, ... have slices of the counts of ids by the ids before them.
     """
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
-        texts = texts_of(table)
+        texts = text_column(table)
         learn = np.array(table.column(training).to_pylist(), bool)
         coder = coder_for(path_of())
-        subword = np.zeros(coder.total, np.int64)
-        got_h, got_c, kept = [], [], []
+        pairs = np.zeros(coder.total * BEFORE, np.int64)
+        got_h, got_c, kept = [np.array([END])], [np.array([int(learn.sum())])], []
         for lo, hi in pieces(texts):
-            h, count, lower = words_of(texts[lo:hi])
-            flag = np.repeat(learn[lo:hi], count)
-            order = np.argsort(h, kind="stable")
-            h, flag = h[order], flag[order].astype(np.int64)
-            first = np.flatnonzero(np.append(True, h[1:] != h[:-1])) if len(h) else np.zeros(0, np.int64)
-            got_h.append(h[first])
-            got_c.append(np.add.reduceat(flag, first) if len(first) else flag[:0])
-            seqs = [np.append(coder.encode(lower[i - lo])[0], coder.end) for i in range(lo, hi) if learn[i]]
-            if seqs:
-                ids = np.concatenate(seqs)
-                subword += np.bincount(ids, minlength=coder.total)
-                kept.append((-2, ids.astype(id_type(coder.total)).tobytes(), np.array(list(map(len, seqs)), "<i4").tobytes()))
-        h, c = np.concatenate([*got_h, [END]]), np.concatenate([*got_c, [int(learn.sum())]])
-        order = np.argsort(h, kind="stable")
-        h, c = h[order], c[order]
-        first = np.flatnonzero(np.append(True, h[1:] != h[:-1]))
-        h, c = h[first], np.add.reduceat(c, first)
+            words = Words(texts[lo:hi])
+            flag = np.repeat(learn[lo:hi], words.count)
+            here = np.bincount(words.number, minlength=len(words.distinct)) > 0
+            got_h.append(words.hashes[here])
+            got_c.append(np.bincount(words.number, flag, len(words.distinct))[here].astype(np.int64))
+            if learn[lo:hi].any():
+                ids, per = coder.encode(words)
+                ids, per = ids[np.repeat(learn[lo:hi], per)], per[learn[lo:hi]]
+                pairs += before_counts(ids, per, coder.total)
+                kept.append((-2, ids.astype(id_type(coder.total)).tobytes(), per.astype("<i4").tobytes()))
+        h, c = added(got_h, got_c)
         cut = np.searchsorted((h >> U64(32)) * U64(nb) >> U64(32), np.arange(nb + 1, dtype=U64))
-        rows = [(b, h[x:y].tobytes(), c[x:y].astype("<i4").tobytes()) for b, (x, y) in enumerate(zip(cut[:-1], cut[1:])) if y > x]
-        some = np.flatnonzero(subword)
-        rows += kept
-        rows.append((-1, some.astype("<u8").tobytes(), subword[some].astype("<i4").tobytes()))
-        return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([key[0].as_py()] * len(rows), pa.int32()), "hashes": pa.array([r[1] for r in rows], pa.binary()), "counts": pa.array([r[2] for r in rows], pa.binary())})
+        rows = [(b, h[x:y].tobytes(), c[x:y].astype("<i8").tobytes()) for b, (x, y) in enumerate(zip(cut[:-1], cut[1:])) if y > x]
+        some = np.flatnonzero(pairs)
+        cut = np.searchsorted(some, np.arange(COUNT_SLICES + 1) * -(-len(pairs) // COUNT_SLICES))
+        rows += kept + [(-3 - b, some[x:y].astype("<i8").tobytes(), pairs[some[x:y]].astype("<i8").tobytes()) for b, (x, y) in enumerate(zip(cut[:-1], cut[1:])) if y > x]
+        release()
+        return binary_rows(("bucket", "chunk", "hashes", "counts"), [(r[0], key[0].as_py(), *r[1:]) for r in rows])
 
     return parted.groupBy("__chunk").applyInArrow(ask, "bucket int, chunk int, hashes binary, counts binary")
 
 
+def id_counts(asked: DataFrame, total: int) -> np.ndarray:
+    """Counts of ids by the ids before them, (total, BEFORE), over all chunks: bounded by the vocabulary."""
+
+    def add(key: tuple, table: pa.Table) -> pa.Table:
+        k, c = added(*([np.frombuffer(x, "<i8") for x in table.column(n).to_pylist()] for n in ("hashes", "counts")))
+        return binary_rows(("bucket", "hashes", "counts"), [(key[0].as_py(), k.tobytes(), c.tobytes())])
+
+    out = np.zeros(total * BEFORE, np.int64)
+    for r in asked.where("bucket <= -3").select("bucket", "hashes", "counts").groupBy("bucket").applyInArrow(add, "bucket int, hashes binary, counts binary").toLocalIterator():
+        out[np.frombuffer(r.hashes, "<i8")] = np.frombuffer(r.counts, "<i8")
+    return out.reshape(total, BEFORE)
+
+
 def id_type(total: int) -> str:
     return "<u2" if total <= 1 << 16 else "<i4"
 
@@ -164,63 +193,48 @@ def task_sum(texts: DataFrame, total: int, work: Callable[[Iterator], tuple[floa
         if weight:
             for k, part in enumerate(np.array_split(numbers.astype(np.float32), SLICES)):
                 yield pa.record_batch({"slice": pa.array([k], pa.int32()), "weight": pa.array([float(weight)]), "numbers": pa.array([part.tobytes()], pa.binary())})
+        release()
 
-    def add(key: tuple, table: pa.Table) -> pa.Table:
-        out = 0.0
-        for x in table.column("numbers"):
-            out = out + np.frombuffer(x.as_py(), "<f4").astype(np.float64)
-        return pa.table({"slice": pa.array([key[0].as_py()], pa.int32()), "weight": pa.array([sum(table.column("weight").to_pylist())]), "numbers": pa.array([out.tobytes()], pa.binary())})
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, list] = {}
+        for batch in batches:
+            for k, weight, x in zip(*(batch.column(i).to_pylist() for i in range(3))):
+                part = sums.setdefault(k, [0.0, 0.0])
+                part[0] += weight
+                part[1] = part[1] + np.frombuffer(x, "<f4").astype(np.float64)
+        for k, (weight, x) in sums.items():
+            yield pa.record_batch({"slice": pa.array([k], pa.int32()), "weight": pa.array([weight]), "numbers": pa.array([x.tobytes()], pa.binary())})
 
     kind = "slice int, weight double, numbers binary"
-    got = sorted(texts.select("hashes", "counts").mapInArrow(run, kind).groupBy("slice").applyInArrow(add, kind).collect())
+    got = sorted(texts.select("hashes", "counts").mapInArrow(run, kind).repartitionById(SLICES, "slice").mapInArrow(add, kind).collect())
     return (got[0].weight, np.concatenate([np.frombuffer(r.numbers, "<f8") for r in got])) if got else (0.0, np.zeros(0))
 
 
-def topics(texts: DataFrame, total: int) -> tuple[np.ndarray | None, int]:
-    """A group for each id by the texts it occurs in, from the leading singular vectors of the centred text-id matrix
-    of all texts, by two products with it; and the number of training windows. None without texts."""
-    width = AXES + SPARE
-
-    def times(axes: np.ndarray) -> tuple[float, np.ndarray]:
-        def work(rows: Iterator) -> tuple[float, np.ndarray]:
-            n, windows, out = 0, 0, np.zeros((total, 1 + width))
-            for ids, lengths in rows:
-                out += text_products(ids, lengths, axes)
-                n += len(lengths)
-                windows += int((-(-lengths // STRIDE)).sum())
-            return n, np.append(out.ravel(), windows)
-
-        n, got = task_sum(texts, total, work)
-        return n, got
-
-    axes = np.random.default_rng(3).normal(size=(total, width))
-    for _ in range(2):
-        axes = np.linalg.qr(axes)[0]
-        n, got = times(axes)
-        if not n:
-            return None, 0
-        windows, got = int(got[-1]), got[:-1].reshape(total, 1 + width)
-        centre = got[:, 0] / n
-        product = got[:, 1:] - n * np.outer(centre, centre @ axes)
-        before, axes = axes, product
-    value, vector = np.linalg.eigh((before.T @ product + product.T @ before) / 2)
-    return grouped(product @ vector[:, -AXES:] / np.sqrt(np.maximum(value[-AXES:], 1e-12)), np.flatnonzero(centre)), windows
-
-
-def learned(texts: DataFrame, counts: np.ndarray, steps: int) -> tuple[Attention, int]:
+def window_count(texts: DataFrame) -> int:
+    """Training windows of all texts in bucket -2."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = sum(int((-(-np.frombuffer(c, "<i4") // CONTEXT)).sum()) for c in batch.column("counts").to_pylist())
+            yield pa.record_batch({"n": pa.array([n], pa.int64())})
+
+    return int(texts.select("counts").mapInArrow(run, "n long").agg(F.sum("n")).first()[0] or 0)
+
+
+def learned(texts: DataFrame, pairs: np.ndarray, steps: int) -> tuple[Attention, int]:
     """The model after all rounds over the ids in `texts` (rows of bucket -2), and how many windows it was shown."""
-    topic, windows = topics(texts, len(counts))
-    model = Attention.for_counts(counts, topic)
+    model, windows = Attention.for_counts(pairs), window_count(texts)
     passes, shown = max(1, -(-steps * BATCH // max(windows, 1))), 0
+    texts = texts.coalesce(max(1, windows // (steps * BATCH)))  # a task takes about `steps` steps at least in all
     names = sorted(model.weights)
     for turn in range(ROUNDS if windows else 0):
 
         def work(rows: Iterator, turn: int = turn) -> tuple[float, np.ndarray]:
-            mine = Attention(model.rows, model.kind, model.within, {n: w.copy() for n, w in model.weights.items()})
+            mine = Attention(model.rows, model.kind, model.leaf, model.cut, {n: w.copy() for n, w in model.weights.items()})
             n = mine.descend((b for ids, lengths in rows for b in mine.share(ids, lengths, turn, ROUNDS, passes)), RATE * (1 - turn / ROUNDS) ** 0.5)
             return n, n * np.concatenate([(mine.weights[k] - model.weights[k]).ravel() for k in names])
 
-        n, moved = task_sum(texts, len(counts), work)
+        n, moved = task_sum(texts, len(pairs), work)
         if n:
             cut = np.cumsum([model.weights[k].size for k in names])[:-1]
             for k, d in zip(names, np.split(moved / n, cut)):
@@ -229,23 +243,13 @@ def learned(texts: DataFrame, counts: np.ndarray, steps: int) -> tuple[Attention
     return model, shown
 
 
-def summed(table: pa.Table) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    """Distinct hashes, their summed counts, and each row's own hashes."""
-    own = [np.frombuffer(x, "<u8") for x in table.column("hashes").to_pylist()]
-    h = np.concatenate(own)
-    c = np.frombuffer(b"".join(table.column("counts").to_pylist()), "<i4").astype(np.int64)
-    order = np.argsort(h, kind="stable")
-    h, c = h[order], c[order]
-    first = np.flatnonzero(np.append(True, h[1:] != h[:-1]))
-    return h[first], np.add.reduceat(c, first), own
-
-
-def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k.json", folder: str | None = None, mix_weights: tuple[float, float, float] = MIX, steps: int = 600) -> DataFrame:
-    """doc_id, n_tokens, n_known, train_tokens, base_score, score of every row of docs.
+def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k.json", folder: str | None = None, model_weight: float = MODEL, steps: int = 600) -> DataFrame:
+    """doc_id, trained_on, n_tokens, n_known, train_tokens, base_score, score of every row of docs.
 
     Tokens are the lower-cased words and one end. base_score: add-one word frequencies of the training documents. Both
-    scores are log10 probabilities of the whole text. A null text is its end alone; repeated rows score alike; without
-    training documents all counts are 0 and the attention weights stay as they begin. Other columns are ignored.
+    scores are log10 probabilities of the whole text. A null text is its end alone; repeated rows score alike (to single precision); a null
+    doc_id stays null; without training documents all counts are 0 and the attention weights stay as they begin; an empty
+    table gives an empty result. Other columns are ignored.
     """
     n = chunk_count(docs)
     nb = 2 * n
@@ -262,69 +266,51 @@ def lm_scores(docs: DataFrame, training: Column, vocabulary: str = "byte_bpe_50k
 
     def answer(key: tuple, table: pa.Table) -> pa.Table:
         h, c, own = summed(table)
-        return pa.table({"__chunk": table.column("chunk"), "hashes": table.column("hashes"), "counts": pa.array([c[np.searchsorted(h, x)].astype("<i8").tobytes() for x in own], pa.binary())})
+        out = binary_rows(("__chunk", "hashes", "counts"), [(k, x, c[np.searchsorted(h, y)].tobytes()) for k, x, y in zip(table.column("chunk").to_pylist(), table.column("hashes").to_pylist(), own)])
+        release()
+        return out
 
-    words = asked.where("bucket >= 0").repartition(nb, "bucket").groupBy("bucket")
+    words = asked.where("bucket >= 0").repartitionById(nb, "bucket").groupBy("bucket")
     sums = words.applyInArrow(total, "n long, v long").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).first()
     n_all, v_all = int(sums.n or 0), int(sums.v or 0)
-
-    def id_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for h, c in zip(batch.column("hashes").to_pylist(), batch.column("counts").to_pylist()):
-                yield pa.record_batch({"id": pa.array(np.frombuffer(h, "<i8")), "c": pa.array(np.frombuffer(c, "<i4").astype(np.int64))})
-
-    coder = coder_for(path_of())
-    counts = np.zeros(coder.total, np.int64)  # as many rows as the vocabulary has
-    for r in asked.where("bucket = -1").select("hashes", "counts").mapInArrow(id_rows, "id long, c long").groupBy("id").agg(F.sum("c").alias("c")).toLocalIterator():
-        counts[r.id] = r.c
-    model, _ = learned(asked.where("bucket = -2"), counts, steps)
+    pairs = id_counts(asked, coder_for(path_of()).total)
+    model, _ = learned(asked.where("bucket = -2"), pairs, steps)
+    counts = pairs.sum(1)
+    frequency = np.log((counts + 1) / (counts.sum() + len(counts))).astype(np.float32)
 
     def finish(key: tuple, table: pa.Table, replies: pa.Table) -> pa.Table:
-        h = np.frombuffer(b"".join(replies.column("hashes").to_pylist()), "<u8")
-        c = np.frombuffer(b"".join(replies.column("counts").to_pylist()), "<i8")
-        order = np.argsort(h, kind="stable")
-        h, c = h[order], c[order]
-        end_count = int(c[np.searchsorted(h, END)]) if len(h) else 0
-        texts = texts_of(table)
-        mine = coder_for(path_of())
-        n_tokens, n_known, base, score = [], [], [], []
-        for lo, hi in pieces(texts, 1 << 18):
-            hashes, count, lower = words_of(texts[lo:hi])
-            seen = np.zeros(len(hashes) + len(count), np.int64)  # each text's words, then its end
-            is_end = np.zeros(len(seen), bool)
-            is_end[np.cumsum(count + 1) - 1] = True
-            seen[~is_end] = c[np.searchsorted(h, hashes)]
-            seen[is_end] = end_count
-            flat, per = mine.encode([w for x in lower for w in x])
-            parts = np.ones(len(seen), np.int64)
-            parts[~is_end] = per
-            ids = np.empty(int(parts.sum()), np.int64)
-            ends = np.cumsum(parts)[is_end] - 1
-            word_ids = np.ones(len(ids), bool)
-            word_ids[ends] = False
-            ids[word_ids], ids[ends] = flat, mine.end
-            first = np.cumsum(count + 1) - (count + 1)
-            length = np.add.reduceat(parts, first)
-            spelled = np.add.reduceat(model.score(ids, length).astype(np.float64), np.cumsum(parts) - parts)
-            all_hashes = np.full(len(seen), END)
-            all_hashes[~is_end] = hashes
-            place, earlier = recurrences(all_hashes, count + 1)
-            frequency = (seen + 1) / (n_all + v_all + 1)
-            by_model, by_text, half = mix_weights
-            own = by_text * place / (place + half)
-            mixed = (1 - by_model - own) * frequency + own * earlier / np.maximum(place, 1)
-            word = np.logaddexp(np.log(mixed), math.log(by_model) + spelled) / math.log(10)
-            n_tokens.append(count + 1)
+        h, c = added(*([np.frombuffer(x, d) for x in replies.column(n).to_pylist()] or [np.zeros(0, d)] for n, d in (("hashes", "<u8"), ("counts", "<i8"))))
+        texts, coder = text_column(table), coder_for(path_of())
+        n_tokens, n_known, base, score = ([np.zeros(0, d)] for d in (np.int64, np.int64, float, float))
+        for lo, hi in pieces(texts):
+            part = Words(texts[lo:hi])
+            seen = np.zeros(len(part.number) + len(part.count), np.int64)  # each text's words, then its end
+            seen[part.tokens()] = c[np.searchsorted(h, END)]
+            word = np.ones(len(seen), bool)
+            word[part.tokens()] = False
+            seen[word] = c[np.minimum(np.searchsorted(h, part.hashes), len(h) - 1)][part.number]
+            first = part.tokens() - part.count
+            n_tokens.append(part.count + 1)
             n_known.append(np.add.reduceat((seen > 0).astype(np.int64), first))
             base.append(np.add.reduceat(np.log10((seen + 1) / (n_all + v_all + 1)), first))
-            score.append(np.add.reduceat(word, first))
-        cols = [np.concatenate(x) if x else np.zeros(0) for x in (n_tokens, n_known, base, score)]
-        return pa.table({"doc_id": table.column("doc_id"), "__train": table.column("__train"), "n_tokens": pa.array(cols[0].astype(np.int64)), "n_known": pa.array(cols[1].astype(np.int64)), "train_tokens": pa.array(np.full(len(table), n_all, np.int64)), "base_score": pa.array(cols[2].astype(float)), "score": pa.array(cols[3].astype(float))})
-
-    replies = words.applyInArrow(answer, "__chunk int, hashes binary, counts binary").repartition(n, "__chunk")
+            ids, per = coder.encode(part)
+            by_model = model.score(ids, per)
+            mixed = np.logaddexp(by_model + np.float32(math.log(model_weight)), frequency[ids] + np.float32(math.log(1 - model_weight)))
+            score.append(np.add.reduceat(mixed.astype(np.float64), np.cumsum(per) - per) / math.log(10))
+        cols = [np.concatenate(x) for x in (n_tokens, n_known, base, score)]
+        release()
+        return pa.table({"doc_id": table.column("doc_id"), "trained_on": table.column("__train"), "n_tokens": pa.array(cols[0]), "n_known": pa.array(cols[1]), "train_tokens": pa.array(np.full(len(table), n_all, np.int64)), "base_score": pa.array(cols[2]), "score": pa.array(cols[3])})
+
+    replies = words.applyInArrow(answer, "__chunk int, hashes binary, counts binary").repartitionById(n, "__chunk")
     kind = docs.schema["doc_id"].dataType.simpleString()
-    out = parted.groupBy("__chunk").cogroup(replies.groupBy("__chunk")).applyInArrow(finish, f"doc_id {kind}, __train boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
-    return out.withColumnRenamed("__train", "trained_on")
+    return parted.groupBy("__chunk").cogroup(replies.groupBy("__chunk")).applyInArrow(finish, f"doc_id {kind}, trained_on boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+
+
+def summed(table: pa.Table) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    """Distinct hashes, their summed counts, and each row's own hashes."""
+    own = [np.frombuffer(x, "<u8") for x in table.column("hashes").to_pylist()]
+    h, c = added(own, [np.frombuffer(x, "<i8") for x in table.column("counts").to_pylist()])
+    return h, c, own
 
 
 def op10_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:

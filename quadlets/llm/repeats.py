@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from quadlets.llm.common import U64, Rolling, chunk_count, chunked, expand, ids_of, mix, sliding_min, texts_of
+from quadlets.llm.common import U64, Numbering, byte_gram_hashes, chunk_count, chunked, expand, gram_hashes, ids_of, mix, release, slice_hashes, sliding_min, texts_of
 
 KEY_BYTES = 5
 PIECE = 1 << 19
@@ -60,16 +60,19 @@ class Units:
 
 @dataclass
 class Runs:
-    """The runs of a block: document index, first window's unit in the document, windows, anchor, content hash, bytes."""
+    """The runs of a block: document index, first window's unit in the document, windows, anchor, bytes."""
 
     doc: np.ndarray
     at: np.ndarray
     n: np.ndarray
     anchor: np.ndarray
-    content: np.ndarray
     byte_start: np.ndarray
     byte_end: np.ndarray
-    buf: np.ndarray
+    raw: bytes
+
+    def contents(self, pick: np.ndarray) -> list[bytes]:
+        """The units' bytes of the chosen runs."""
+        return [self.raw[a:b] for a, b in zip(self.byte_start[pick].tolist(), self.byte_end[pick].tolist())]
 
 
 def blocks(units: Units, texts: list[bytes]) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
@@ -92,9 +95,9 @@ def blocks(units: Units, texts: list[bytes]) -> Iterator[tuple[list[int], list[i
         yield docs, offs, segs
 
 
-def gram_hashes(units: Units, roll: Rolling, ustart: np.ndarray, uend: np.ndarray) -> np.ndarray:
-    k = units.gram
-    return roll.slices(ustart[: len(ustart) - k + 1], uend[k - 1 :])
+def unit_grams(units: Units, buf: np.ndarray, ustart: np.ndarray, uend: np.ndarray) -> np.ndarray:
+    """Hash of each `gram` consecutive units."""
+    return gram_hashes(slice_hashes(buf, ustart, uend), units.gram) if units.words else byte_gram_hashes(buf, units.gram)
 
 
 def runs_of(units: Units, texts: list[bytes]) -> Iterator[Runs]:
@@ -107,8 +110,7 @@ def runs_of(units: Units, texts: list[bytes]) -> Iterator[Runs]:
         ustart, uend = units.bounds(buf)
         if len(ustart) < window:
             continue
-        roll = Rolling(buf)
-        least = sliding_min(gram_hashes(units, roll, ustart, uend), width)
+        least = sliding_min(unit_grams(units, buf, ustart, uend), width)
         seg = np.searchsorted(ends, ustart, side="right")
         last_unit = len(ustart) - window + 1
         inside = seg[:last_unit] == seg[window - 1 :]
@@ -128,7 +130,7 @@ def runs_of(units: Units, texts: list[bytes]) -> Iterator[Runs]:
         b0, b1 = ustart[first], uend[first + n + window - 2]
         yield Runs(
             doc=np.asarray(docs)[of], at=first - seg_first_unit[of] + np.asarray(offs)[of], n=n,
-            anchor=mix(least[first] ^ U64(0x5851F42D4C957F2D)), content=roll.slices(b0, b1), byte_start=b0, byte_end=b1, buf=buf,
+            anchor=mix(least[first] ^ U64(0x5851F42D4C957F2D)), byte_start=b0, byte_end=b1, raw=raw,
         )
 
 
@@ -211,17 +213,16 @@ def shared_anchors(table: pa.Table) -> pa.Table:
 def candidates(units: Units, table: pa.Table, replies: pa.Table, n: int) -> Iterator[tuple[Runs, np.ndarray, np.ndarray]]:
     """Blocks of a chunk's runs with a shared anchor: (runs, chosen, number of the run's content within the chunk).
 
-    Contents are numbered in the order of doc_id and position, so every pass numbers alike.
+    Contents are numbered by their bytes in the order of doc_id and position, so every pass numbers alike.
     """
     marks = [np.uint64(b) << U64(8 * KEY_BYTES) | unpack_keys(k) for b, k in zip(replies.column("bucket").to_pylist(), replies.column("keys").to_pylist())]
     shared = np.sort(np.concatenate(marks)) if marks else np.zeros(0, U64)
-    numbers: dict[int, int] = {}
+    numbers = Numbering()
     for r in runs_of(units, texts_of(table)) if len(shared) else ():
         keys = short_keys(r.anchor, n)
         at = np.minimum(np.searchsorted(shared, keys), len(shared) - 1)
         pick = np.flatnonzero(shared[at] == keys)
-        content = r.content[pick].tolist()
-        yield r, pick, np.fromiter((numbers.setdefault(c, len(numbers)) for c in content), np.int64, len(content))
+        yield r, pick, np.fromiter(map(numbers.__getitem__, r.contents(pick)), np.int64, len(pick))
 
 
 def chunk_runs(units: Units, table: pa.Table, replies: pa.Table, n: int) -> Iterator[tuple[int, bytes, bytes, bytes, bytes]]:
@@ -239,18 +240,19 @@ def chunk_runs(units: Units, table: pa.Table, replies: pa.Table, n: int) -> Iter
         order = np.argsort(where, kind="stable")
         pick, number, where = pick[order], number[order], where[order]
         size = r.byte_end[pick] - r.byte_start[pick]
-        data = r.buf[expand(r.byte_start[pick], size)]
+        data = b"".join(r.contents(pick))
         cut = np.flatnonzero(np.append(True, where[1:] != where[:-1])) if len(where) else []
         stop = np.cumsum(size)
         for lo, hi in zip(cut, [*cut[1:], len(where)]):
             parts.setdefault(int(where[lo]), []).append((number[lo:hi], ids[r.doc[pick[lo:hi]]], size[lo:hi], data[stop[lo] - size[lo] : stop[hi - 1]]))
     pack = zstandard.ZstdCompressor(3)
     for b, got in parts.items():
-        number, least, size, data = (np.concatenate(x) for x in zip(*got))
-        yield b, number.astype("<u4").tobytes(), least.astype("<i8").tobytes(), size.astype("<u4").tobytes(), pack.compress(data.tobytes())
+        number, least, size = (np.concatenate([x[i] for x in got]) for i in range(3))
+        yield b, number.astype("<u4").tobytes(), least.astype("<i8").tobytes(), size.astype("<u4").tobytes(), pack.compress(b"".join(x[3] for x in got))
 
 
-#: Given the runs' texts (buffer, ends in it, least doc ids), the least doc id of each window, run by run.
+#: Given the runs' texts by ascending least doc id (buffer, ends in it, least doc ids): for each window, run by run, a doc
+#: id smaller than the run's that has the window, or the run's own where there is none.
 Kernel = Callable[[Units, np.ndarray, np.ndarray, np.ndarray], np.ndarray]
 
 
@@ -260,20 +262,20 @@ def least_ids(units: Units, kernel: Kernel, table: pa.Table) -> pa.Table:
     cols = [table.column(c).to_pylist() for c in ("numbers", "least", "sizes", "texts")]
     per = [len(x) // 4 for x in cols[0]]
     number, least, size = (np.frombuffer(b"".join(c), d).astype(np.int64) for c, d in zip(cols, ("<u4", "<i8", "<u4")))
-    raw = np.frombuffer(b"".join(unpack.decompress(x) for x in cols[3]), np.uint8)
+    raw = b"".join(unpack.decompress(x) for x in cols[3])
     of = np.repeat(np.arange(len(per)), per)
     stop = np.cumsum(size)
-    roll, again = Rolling(raw), Rolling(raw, 2)
-    h = np.stack([roll.slices(stop - size, stop), again.slices(stop - size, stop)])
-    order = np.lexsort((least, h[1], h[0]))
-    new = np.append(True, (h[:, order[1:]] != h[:, order[:-1]]).any(0))
-    kind = np.empty(len(order), np.int64)
-    kind[order] = np.cumsum(new) - 1
-    lead = order[new]  # of each content, the entry with the least id
-    lead_size = size[lead]
-    segs = np.full(int(lead_size.sum()) + len(lead), 10, np.uint8)
-    ends = np.cumsum(lead_size + 1)
-    segs[expand(ends - 1 - lead_size, lead_size)] = raw[expand(stop[lead] - lead_size, lead_size)]
+    cut = [0, *stop.tolist()]
+    numbers = Numbering()  # contents by their bytes
+    kind = np.fromiter((numbers[raw[a:b]] for a, b in zip(cut, cut[1:])), np.int64, len(size))
+    order = np.lexsort((least, kind))
+    lead = order[np.append(True, kind[order[1:]] != kind[order[:-1]])]  # of each content, the entry with the least id
+    by_id = np.argsort(least[lead], kind="stable")
+    lead, place = lead[by_id], np.empty(len(lead), np.int64)
+    place[by_id] = np.arange(len(lead))
+    kind = place[kind]
+    segs = np.frombuffer(b"".join(x for i in lead.tolist() for x in (raw[cut[i] : cut[i + 1]], b"\n")), np.uint8)
+    ends = np.cumsum(size[lead] + 1)
     values, counts = kernel(units, segs, ends, least[lead])
     begin = np.cumsum(counts) - counts
     new = np.append(True, values[1:] != values[:-1])
@@ -339,7 +341,12 @@ def cover(units: Units, table: pa.Table, replies: pa.Table, found: pa.Table, n:
     return [None if x is None else np.cumsum(x[:-1]) > 0 for x in out]
 
 
-RESULT = T.StructType([T.StructField("n_units", T.LongType()), T.StructField("n_removed", T.LongType()), T.StructField("spans", T.ArrayType(T.LongType())), T.StructField("kept", T.BinaryType())])
+def freed(table: pa.Table) -> pa.Table:
+    release()
+    return table
+
+
+RESULT = T.StructType([T.StructField("__units", T.LongType()), T.StructField("__removed", T.LongType()), T.StructField("__spans", T.ArrayType(T.LongType())), T.StructField("__kept", T.BinaryType())])
 
 
 def finish(units: Units, table: pa.Table, masks: list[np.ndarray | None], carry: list[str]) -> pa.Table:
@@ -359,44 +366,48 @@ def finish(units: Units, table: pa.Table, masks: list[np.ndarray | None], carry:
         keep = [part[a:b] for a, b in zip(np.append(0, edge[1::2]), np.append(edge[::2], len(part)))]
         kept.append(b" ".join(b" ".join(x) for x in keep if x) if units.words else b"".join(keep))
     cols = {c: table.column(c) for c in carry}
-    return pa.table(cols | {"n_units": pa.array(n, pa.int64()), "n_removed": pa.array(gone, pa.int64()), "spans": pa.array(spans, pa.list_(pa.int64())), "kept": pa.array(kept, pa.binary())})
+    return pa.table(cols | {"__units": pa.array(n, pa.int64()), "__removed": pa.array(gone, pa.int64()), "__spans": pa.array(spans, pa.list_(pa.int64())), "__kept": pa.array(kept, pa.binary())})
 
 
 def remove_repeats(docs: DataFrame, units: Units, kernel: Kernel, carry: tuple[str, ...] = ("doc_id",), chunks: int | None = None, buckets: int | None = None) -> DataFrame:
-    """docs(doc_id, text, ...) -> carried columns, n_units, n_removed, spans (flat pairs of unit offsets), kept.
+    """docs(doc_id, text, ...) -> carried columns, __units, __removed, __spans (flat pairs of unit offsets), __kept.
 
-    Null text is empty; a null doc_id counts as the largest; rows with one doc_id are one document to each other
+    doc_id must be an integer (TypeError otherwise). Null text is empty; a null doc_id counts as the largest; rows with one doc_id are one document to each other
     (neither is smaller). An empty table gives an empty result.
     """
     n = chunks or chunk_count(docs)
     nb = buckets or n * (2 if units.words else 4)
+    if not isinstance(docs.schema["doc_id"].dataType, T.IntegralType):
+        raise TypeError("doc_id must be an integer")
     cols = list(dict.fromkeys([*carry, "doc_id", "text"]))
     parted = chunked(docs.select(*cols), n)
 
     def ask(key: tuple, table: pa.Table) -> pa.Table:
         rows = list(chunk_anchors(units, table, nb))
+        release()
         return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([key[0].as_py()] * len(rows), pa.int32()), "ones": pa.array([r[1] for r in rows], pa.binary()), "many": pa.array([r[2] for r in rows], pa.binary())})
 
     def share(key: tuple, table: pa.Table) -> pa.Table:
-        return shared_anchors(table)
+        return freed(shared_anchors(table))
 
     def offer(key: tuple, table: pa.Table, replies: pa.Table) -> pa.Table:
         rows = list(chunk_runs(units, table, replies, nb)) if len(table) else []
         chunk = key[0].as_py()
+        release()
         return pa.table({"bucket": pa.array([r[0] for r in rows], pa.int32()), "chunk": pa.array([chunk] * len(rows), pa.int32())} | {c: pa.array([r[i] for r in rows], pa.binary()) for i, c in enumerate(("numbers", "least", "sizes", "texts"), 1)})
 
     def settle(key: tuple, table: pa.Table) -> pa.Table:
-        return least_ids(units, kernel, table)
+        return freed(least_ids(units, kernel, table))
 
     def close(key: tuple, table: pa.Table, both: pa.Table) -> pa.Table:
         table = sorted_docs(table)
         is_key = both.column("found").is_null()
-        return finish(units, table, cover(units, table, both.filter(is_key), both.filter(pc.invert(is_key)), nb), list(carry))
+        return freed(finish(units, table, cover(units, table, both.filter(is_key), both.filter(pc.invert(is_key)), nb), list(carry)))
 
     asks = parted.groupBy("__chunk").applyInArrow(ask, "bucket int, chunk int, ones binary, many binary")
-    shared = asks.repartition(nb, "bucket").groupBy("bucket").applyInArrow(share, "chunk int, bucket int, keys binary").withColumnRenamed("chunk", "__chunk").repartition(n, "__chunk")
+    shared = asks.repartitionById(nb, "bucket").groupBy("bucket").applyInArrow(share, "chunk int, bucket int, keys binary").withColumnRenamed("chunk", "__chunk").repartitionById(n, "__chunk")
     offers = parted.groupBy("__chunk").cogroup(shared.groupBy("__chunk")).applyInArrow(offer, "bucket int, chunk int, numbers binary, least binary, sizes binary, texts binary")
-    found = offers.repartition(nb, "bucket").groupBy("bucket").applyInArrow(settle, "chunk int, found binary").withColumnRenamed("chunk", "__chunk")
-    both = shared.withColumn("found", F.lit(None).cast("binary")).unionByName(found.withColumns({"bucket": F.lit(None).cast("int"), "keys": F.lit(None).cast("binary")})).repartition(n, "__chunk")
+    found = offers.repartitionById(nb, "bucket").groupBy("bucket").applyInArrow(settle, "chunk int, found binary").withColumnRenamed("chunk", "__chunk")
+    both = shared.withColumn("found", F.lit(None).cast("binary")).unionByName(found.withColumns({"bucket": F.lit(None).cast("int"), "keys": F.lit(None).cast("binary")})).repartitionById(n, "__chunk")
     schema = T.StructType([docs.schema[c] for c in carry] + RESULT.fields)
     return parted.groupBy("__chunk").cogroup(both.groupBy("__chunk")).applyInArrow(close, schema)

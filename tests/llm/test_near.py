@@ -1,9 +1,11 @@
 """op2: sketches, components and links against all pairs."""
 
 import numpy as np
+import pytest
+from pyspark.sql import functions as F
 
 from quadlets.llm.components import components
-from quadlets.llm.op02_near_dedup import BUCKETS, band_keys, estimate, near_duplicates, registers, shingle_sets
+from quadlets.llm.op02_near_dedup import BUCKETS, band_keys, candidate_pairs, estimate, exact_sets, near_duplicates, registers, shared_bands, shingle_sets, sketches
 
 
 def shingles(text, size):
@@ -59,6 +61,57 @@ def test_estimate_and_bands():
     assert rng is not None
 
 
+def test_words_that_linear_hashes_confuse(spark):
+    a = "".join("ab"[bin(i).count("1") % 2] for i in range(1024))
+    b = a.translate(str.maketrans("ab", "ba"))
+    got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame([(3, a), (4, b), (5, a.upper())], "doc_id long, text string")).collect()}
+    assert got == {3: 3, 4: 4, 5: 3}
+
+
+def test_exact_sets():
+    assert exact_sets([b"A b  a B", b"a", b""], 2) == [{(0, 1), (1, 0)}, {(0,)}, set()]
+
+
+def test_recall_of_planted_pairs(spark):
+    """1200 pairs just above the threshold, the rest of each pair's words its own."""
+    rows = []
+    for i in range(1200):
+        common = [f"c{i}x{k}" for k in range(81)]  # 81 shared of 101 different single words: 0.802
+        rows += [(2 * i, " ".join(common + [f"a{i}x{k}" for k in range(10)])), (2 * i + 1, " ".join(common + [f"b{i}x{k}" for k in range(10)]))]
+    got = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), shingle=1).collect()
+    assert sum(r.component_id == r.doc_id - r.doc_id % 2 for r in got) == 2400
+
+
+def test_pairs_in_blocks(spark):
+    """Near pairs within a band of many components, compared in several small blocks; the result doesn't depend on them."""
+    base = [f"t{i}" for i in range(100)]
+    rng = np.random.default_rng(3)
+    rows = []
+    for i in range(60):
+        w = list(base)
+        for k in rng.choice(100, 6 + i % 5, replace=False):
+            w[k] = f"u{i // 2}x{k}"
+        rows.append((i, " ".join(w)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    known = sketches(docs, 2).selectExpr("doc_id as id", "n_shingles", "sketch").persist()
+    band = int(band_keys(np.frombuffer(known.first().sketch, np.uint16).reshape(1, -1))[0, 0])
+    flat = known.selectExpr(f"{band}L as band", "id", "n_shingles as n", "id as component", "sketch")
+    same = {r.id: np.frombuffer(r.sketch, np.uint16) for r in flat.collect()}
+    mine = [i for i, x in same.items() if band_keys(x.reshape(1, -1))[0, 0] == band]
+    open_ = flat.where(F.col("id").isin(mine)).drop("sketch")
+    whole = {tuple(r) for r in candidate_pairs(open_, known, 80, block=2048).collect()}
+    assert whole == {tuple(r) for r in candidate_pairs(open_, known, 80, block=3).collect()}
+    assert all(a < b for a, b in whole)
+
+
+def test_chunks_of_classes(docs, texts):
+    found = sketches(docs, 2).where("n_shingles > 0").groupBy("text_key").agg(F.min(F.struct(F.col("doc_id").alias("rep"), "n_shingles", "sketch")).alias("m")).select("m.*").persist()
+    one, many = (sorted(map(tuple, shared_bands(found, chunk=c).collect())) for c in (1000, 7))
+    assert one == many and one
+    with pytest.raises(TypeError):
+        near_duplicates(docs.withColumn("doc_id", F.col("doc_id").cast("string")))
+
+
 def test_components(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 90), (90, 95), (7, 7)], "a long, b long")
     for one_task in (0, 1000):

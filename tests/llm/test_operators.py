@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.attention import Attention
+from quadlets.llm.attention import BEFORE, CONTEXT, Attention, before_counts
 from quadlets.llm.op03_media import document_media, interleave, media_features, parse, payload_of, png, resolve, samples
 from quadlets.llm.op04_decontamination import decontaminate
 from quadlets.llm.op05_token_counts import Spliced, token_counts
@@ -104,8 +104,17 @@ def test_token_counts(docs, texts, empty):
 def test_splice(texts):
     long = [texts[20], "x" * 3000, " ".join(ODD) + " word" * 900]
     s = Spliced(tokens.vocabulary("word_bpe_49k.json"), chunk=200, overlap=4)
-    assert s(long) == [len(x) for x in library_ids("word_bpe_49k.json", long)]
-    assert s.widened > 0 and len(list(s.pieces(texts[20]))) > 10 and "".join(s.pieces(texts[20])) == texts[20]
+    assert s(long).tolist() == [len(x) for x in library_ids("word_bpe_49k.json", long)]
+    assert s.widened > 0
+    wide = "　".join(["漢字 it's", "x" * 40, "ñandú."] * 400)  # white space that isn't ASCII parts chunks as well
+    s = Spliced(tokens.vocabulary("word_bpe_49k.json"), chunk=500, overlap=60)
+    assert s.count(wide) == len(library_ids("word_bpe_49k.json", [wide])[0]) and s.widened == 0
+
+
+def test_counts_above_the_default_chunk(spark):
+    rows = [(1, "word, and another one; " * 9000), (2, "x" * 100_000), (3, "​".join(["ab"] * 30_000)), (None, "null id"), (1, "a b")]
+    got = token_counts(spark.createDataFrame(rows, "doc_id long, text string").withColumn("n_tokens", F.lit("clash"))).collect()
+    assert sorted(r.n_tokens for r in got) == sorted(map(len, library_ids("word_bpe_49k.json", [t for _, t in rows])))
 
 
 def test_token_files(spark, docs, texts, tmp_path):
@@ -169,7 +178,7 @@ def test_column_generation():
 def test_lm_scores(docs, texts, empty):
     held = {i: zlib.crc32(str(i).encode()) % 7 == 2 for i in texts}
     training = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 7 != 2
-    got = {r.doc_id: r for r in lm_scores(docs, training, steps=30).collect()}
+    got = {r.doc_id: r for r in lm_scores(docs, training, steps=300).collect()}
     toks = {i: bytes(c + 32 if 65 <= c <= 90 else c for c in (t or "").encode()).split() + [None] for i, t in texts.items()}
     c = Counter(w for i, t in toks.items() if not held[i] for w in t)
     n, v = sum(c.values()), len(c)
@@ -178,14 +187,46 @@ def test_lm_scores(docs, texts, empty):
         assert abs(got[i].base_score - sum(math.log10((c[w] + 1) / (n + v + 1)) for w in t)) < 1e-6 * len(t)
         assert got[i].score < 0
     total = lambda k: sum(getattr(r, k) for r in got.values())
-    assert total("score") > total("base_score")
+    # words without any order: nothing to learn beyond their frequencies, which the base knows exactly
+    assert total("score") > 1.1 * total("base_score")
     assert lm_scores(empty, training, steps=1).count() == 0
 
 
+def test_lm_beats_the_base_on_held_out_texts(spark):
+    """Texts whose words mostly follow from the word before; null ids, repeated rows and clashing columns as well."""
+    import random
+
+    rng = random.Random(8)
+    follows = {w: rng.randrange(300) for w in range(300)}
+
+    def text():
+        w, out = rng.randrange(300), []
+        for _ in range(120):
+            out.append(f"word{w}")
+            w = follows[w] if rng.random() < 0.9 else rng.randrange(300)
+        return " ".join(out)
+
+    rows = [(i, text(), 5) for i in range(200)]
+    rows += [(None, rows[0][1], 5), (300, rows[1][1], 5), (300, rows[1][1], 5), (301, "  ", 5), (302, None, 5)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, __chunk int")
+    got = lm_scores(df, F.col("doc_id") % 5 != 0, steps=600).collect()
+    held = [r for r in got if r.doc_id is not None and r.doc_id < 200 and r.doc_id % 5 == 0]
+    assert len(got) == 205 and not any(r.trained_on for r in held)
+    assert sum(r.score for r in held) > 0.8 * sum(r.base_score for r in held)
+    a, b = (r for r in got if r.doc_id == 300)
+    assert a.base_score == b.base_score and abs(a.score - b.score) < 1e-5 * abs(a.score)
+    assert len({(r.n_tokens, round(r.score, 4)) for r in got if r.doc_id in (301, 302)}) == 1
+    assert [r.trained_on for r in got if r.doc_id is None] == [False]
+
+
+def model_of(ids):
+    return Attention.for_counts(before_counts(ids, np.array([len(ids)]), int(ids.max()) + 10).reshape(-1, BEFORE))
+
+
 def test_attention_is_causal_and_scores_once():
     rng = np.random.default_rng(0)
     ids = rng.integers(0, 50, 100)
-    m = Attention.for_counts(np.bincount(ids, minlength=60))
+    m = model_of(ids)
     whole = m.score(ids, np.array([70, 30]))
     changed = ids.copy()
     changed[60] = (changed[60] + 1) % 50
@@ -194,13 +235,35 @@ def test_attention_is_causal_and_scores_once():
     assert np.allclose(m.score(ids[70:], np.array([30])), whole[70:], atol=1e-5)
 
 
+def test_attention_is_a_distribution_over_ids():
+    """The probabilities of all ids at one place, seen and unseen, add up to one, before and after training."""
+    rng = np.random.default_rng(4)
+    ids = rng.integers(0, 40, 400)
+    m = model_of(ids)
+    for _ in range(2):
+        start = ids[:20]
+        each = [m.score(np.append(start, k), np.array([21]))[-1] for k in range(len(m.kind))]
+        assert abs(np.exp(each).sum() - 1) < 1e-4
+        m.descend(m.share(ids, np.array([400]), 0, 1, 30), 1e-2)
+
+
+def test_attention_learns_order():
+    """After training on a fixed cycle, each id is foretold by the one before it."""
+    ids = np.tile(np.arange(30), 60)
+    m = model_of(ids)
+    before = m.score(ids, np.array([len(ids)])).mean()
+    m.descend(m.share(ids, np.array([len(ids)]), 0, 1, 300), 1e-2)
+    after = m.score(ids, np.array([len(ids)])).mean()
+    assert after > before + 1 and after > -1
+
+
 def test_attention_gradient():
     rng = np.random.default_rng(1)
-    ids = rng.integers(0, 30, 64)
-    m = Attention.for_counts(np.bincount(ids, minlength=40))
-    x, at, _ = m.windows(ids, np.array([64]))
+    ids = rng.integers(0, 30, 96)
+    m = model_of(ids)
+    x, at = m.windows(ids, np.array([96]), CONTEXT)
     _, g = m.gradient(x, at, ids)
-    for name in ("query", "key", "value", "self", "far", "out"):
+    for name in ("query", "key", "value", "self", "far", "out", "leaf", "embed"):
         w = m.weights[name]
         where = np.unravel_index(int(np.abs(g[name]).argmax()), w.shape)
         keep, step = w[where], np.float32(1e-2)
@@ -209,7 +272,7 @@ def test_attention_gradient():
         w[where] = keep - step
         down = m.gradient(x, at, ids)[0]
         w[where] = keep
-        assert abs((up - down) / (2 * step) - g[name][where]) < 2e-3 + 0.05 * abs(g[name][where])
+        assert abs((up - down) / (2 * step) - g[name][where]) < 2e-3 + 0.05 * abs(g[name][where]), name
 
 
 def test_pipeline(spark, docs, tmp_path):
@@ -240,31 +303,27 @@ def test_attention_learns_from_every_training_text(spark):
     path = tokens.vocabulary("byte_bpe_50k.json")
     coder, df = op10.coder_for(path), spark.createDataFrame(plain + long + [(999, "heldout only zebra")], "doc_id long, text string")
     parted = df.selectExpr("doc_id", "text", "doc_id < 999 as train", "cast(doc_id % 3 as int) as __chunk")
-    kept = op10.corpus_counts(parted, "train", 4, lambda: tokens.vocabulary("byte_bpe_50k.json")).where("bucket = -2").persist()
-    lengths = [len(coder.encode(t.encode().split())[0]) + 1 for _, t in plain + long]
-    assert sorted(n for _, x in op10.id_texts(pa_batches(kept), coder.total) for n in x.tolist()) == sorted(lengths)
-    counts = np.zeros(coder.total, np.int64)
-    for ids, _ in op10.id_texts(pa_batches(kept), coder.total):
-        counts += np.bincount(ids, minlength=coder.total)
-    topic, windows = op10.topics(kept, coder.total)
-    assert windows == sum(-(-n // op10.STRIDE) for n in lengths) and ((topic < 6) == (counts > 0)).all()
-    model, shown = op10.learned(kept, counts, 1)
-    assert shown == windows
-    begun = model.for_counts(counts, topic)
-    assert all((model.weights["embed"][model.rows[i]] != begun.weights["embed"][model.rows[i]]).any() for i in np.flatnonzero(counts) if i != coder.end)
-
-
-def pa_batches(df):
-    return df.toArrow().to_batches()
-
-
-def test_every_id_has_seventeen_inputs_before_it_and_windows_of_32():
-    from quadlets.llm.attention import CONTEXT, STRIDE
-
-    ids = np.random.default_rng(4).integers(0, 50, 96)
-    m = Attention.for_counts(np.bincount(ids, minlength=60))
-    whole = m.score(ids, np.array([96]))
+    asked = op10.corpus_counts(parted, "train", 4, lambda: tokens.vocabulary("byte_bpe_50k.json")).persist()
+    kept = asked.where("bucket = -2")
+    want = [tokens.byte_level(path).tok.encode("".join(" " + w for w in t.split()), add_special_tokens=False).ids + [coder.end] for _, t in plain + long]
+    got = [x.tolist() for ids, n in op10.id_texts(kept.toArrow().to_batches(), coder.total) for x in np.split(ids, np.cumsum(n)[:-1])]
+    assert sorted(got) == sorted(want)
+    pairs = op10.id_counts(asked, coder.total)
+    assert pairs.sum(1).tolist() == np.bincount(np.concatenate(want), minlength=coder.total).tolist()
+    model, shown = op10.learned(kept, pairs, 1)
+    assert shown == op10.window_count(kept) == sum(-(-len(x) // CONTEXT) for x in want)
+    begun = model.for_counts(pairs)
+    assert all((model.weights["embed"][model.rows[i]] != begun.weights["embed"][model.rows[i]]).any() for i in np.flatnonzero(pairs.sum(1)) if i != coder.end)
+
+
+def test_every_id_has_seventeen_inputs_before_it():
+    from quadlets.llm.attention import STRIDE
+
+    ids = np.random.default_rng(4).integers(0, 50, 4 * STRIDE)
+    m = model_of(ids)
+    whole = m.score(ids, np.array([len(ids)]))
     changed = ids.copy()
-    changed[48 - 17] = (changed[48 - 17] + 1) % 50
+    at = 2 * STRIDE
+    changed[at - 17] = (changed[at - 17] + 1) % 50
     assert CONTEXT >= 32 and CONTEXT - STRIDE >= 16
-    assert m.score(changed, np.array([96]))[48] != whole[48]
+    assert m.score(changed, np.array([len(ids)]))[at] != whole[at]
