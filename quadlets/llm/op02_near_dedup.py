@@ -282,21 +282,24 @@ def still_open(members: DataFrame, label: DataFrame) -> DataFrame:
     return written(tagged.join(mixed, "band", "left_semi"), "open")
 
 
-def candidate_pairs(open_: DataFrame, known: DataFrame, percent: int, block: int = 2048) -> DataFrame:
-    """(a, b) of all pairs of one bucket in different components whose estimate and sizes don't rule them out.
+def linked_in_blocks(open_: DataFrame, known: DataFrame, size: int, percent: int, block: int = 2048) -> DataFrame:
+    """Links (a, b) between members of one band in different components, by their full sets; enough of them to join
+    every two components that any such pair joins within a task.
 
     A bucket's members are dealt to blocks, and so are the members outside its largest component, which ask. A task
-    compares one block of askers with one block of members, `block` of each about, whatever the bucket's size. A pair
-    that shares several bands comes from the first of them.
+    compares one block of askers with one block of members, `block` of each about, whatever the bucket's size: sketches
+    first, then the sets of pairs that these and the sizes don't rule out, the likeliest first and none whose components
+    the task has joined already. So a task returns fewer links than it has members, however many pairs are alike. A pair
+    that shares several bands belongs to the first of them.
     """
     sizes = open_.groupBy("band", "component").agg(F.count("*").alias("c"))
     blocks = lambda c: (c / block).cast("int")
     main = sizes.groupBy("band").agg(F.max(F.struct("c", "component")).alias("m"), F.sum("c").alias("total")).select("band", F.col("m.component").alias("main"), blocks(F.col("total")).alias("last"), blocks(F.col("total") - F.col("m.c")).alias("last_ask"))
-    rows = open_.join(main, "band").join(known.select("id", "sketch"), "id")
+    rows = open_.join(main, "band").join(known, "id")
     minor = F.col("component") != F.col("main")
     mine = F.pmod(F.xxhash64("id"), F.col("last") + 1).cast("int")
     asking = F.pmod(F.xxhash64("id", F.lit(1)), F.col("last_ask") + 1).cast("int")
-    columns = (minor.alias("minor"), "id", "n", "component", "sketch")
+    columns = (minor.alias("minor"), "id", "n", "component", "sketch", "blob")
     whole = rows.select("band", mine.alias("salt"), F.explode(F.sequence(F.lit(0), F.col("last_ask"))).alias("part"), F.lit(False).alias("asks"), *columns)
     asks = rows.where(minor).select("band", F.explode(F.sequence(F.lit(0), F.col("last"))).alias("salt"), asking.alias("part"), F.lit(True).alias("asks"), *columns)
 
@@ -307,17 +310,47 @@ def candidate_pairs(open_: DataFrame, known: DataFrame, percent: int, block: int
         reg = np.frombuffer(b"".join(table.column("sketch").to_pylist()), np.uint16).reshape(-1, BUCKETS)
         here = np.flatnonzero(~ask)
         own = int(np.flatnonzero(band_keys(reg[:1])[0] == key[0].as_py())[0])
+        blob, unpack = table.column("blob"), zstandard.ZstdDecompressor()
+        parent: dict[int, int] = {}
+        sets: dict[int, np.ndarray] = {}
         left, right = [], []
+
+        def root(c: int) -> int:
+            while (up := parent.get(c, c)) != c:
+                parent[c] = c = parent.get(up, up)
+            return c
+
+        def text(row: int) -> bytes:
+            return unpack.decompress(blob[row].as_py())
+
+        def hashes(row: int) -> np.ndarray:
+            if row not in sets:
+                sets[row] = shingle_sets([text(row)], size)[1]
+            return sets[row]
+
         for x in np.flatnonzero(ask):
             fit = (comp[here] != comp[x]) & (100 * np.minimum(n[here], n[x]) >= percent * np.maximum(n[here], n[x])) & (~minor_[here] | (ids[here] > ids[x]))
             y = here[fit]
+            if not len(y):
+                continue
             same = reg[y] == reg[x]
-            first = same.reshape(len(y), BANDS, ROWS).all(-1).argmax(-1) == own if len(y) else np.zeros(0, bool)
-            y = y[first & (corrected(same.mean(-1)) >= percent / 100 - MARGIN)] if len(y) else y
-            left.append(np.minimum(ids[y], ids[x]))
-            right.append(np.maximum(ids[y], ids[x]))
-        a, b = (np.concatenate(v) if v else np.zeros(0, np.int64) for v in (left, right))
-        return pa.table({"a": pa.array(a), "b": pa.array(b)})
+            first = same.reshape(len(y), BANDS, ROWS).all(-1).argmax(-1) == own
+            like = corrected(same.mean(-1))
+            pick = np.flatnonzero(first & (like >= percent / 100 - MARGIN))
+            y = y[pick[np.argsort(-like[pick], kind="stable")]]
+            for row in y.tolist():
+                if root(int(comp[row])) == root(int(comp[x])):
+                    continue
+                a, b = hashes(int(x)), hashes(row)
+                common = int((b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a).sum())
+                if 100 * common >= percent * (len(a) + len(b) - common):
+                    one, two = exact_sets([text(int(x)), text(row)], size)  # hashes agree; the shingles themselves decide
+                    if 100 * len(one & two) >= percent * len(one | two):
+                        left.append(min(int(ids[x]), int(ids[row])))
+                        right.append(max(int(ids[x]), int(ids[row])))
+                        parent[root(int(comp[row]))] = root(int(comp[x]))
+        release()
+        return pa.table({"a": pa.array(left, pa.int64()), "b": pa.array(right, pa.int64())})
 
     return whole.unionByName(asks).groupBy("band", "salt", "part").applyInArrow(run, "a long, b long")
 
@@ -351,7 +384,7 @@ def near_duplicates(docs: DataFrame, shingle: int = 2, percent: int = 80) -> Dat
     second = met.withColumn("r", turn).where(F.col("r") <= MEETINGS).select("a", "b").distinct()
     linked = written(linked.unionByName(confirm(second, known, shingle, percent)), "links")
     # what is still in different components is compared in full, sketch by sketch
-    more = written(confirm(candidate_pairs(still_open(members, components(linked)), known, percent), known, shingle, percent), "links")
+    more = written(linked_in_blocks(still_open(members, components(linked)), known, shingle, percent), "links")
     links = linked.unionByName(more)
     # rows of one doc_id with different sets belong together as well
     same_id = some.join(reps, "text_key").select(F.col("rep").alias("a"), F.col("doc_id").cast("long").alias("b")).where("a != b")

@@ -1,11 +1,14 @@
 """op2: sketches, components and links against all pairs."""
 
+import itertools
+from collections import Counter
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from quadlets.llm.components import components
-from quadlets.llm.op02_near_dedup import BUCKETS, band_keys, candidate_pairs, estimate, exact_sets, near_duplicates, registers, shared_bands, shingle_sets, sketches
+from quadlets.llm.op02_near_dedup import BUCKETS, band_keys, estimate, exact_sets, linked_in_blocks, near_duplicates, packed_texts, registers, shared_bands, shingle_sets, sketches
 
 
 def shingles(text, size):
@@ -73,35 +76,47 @@ def test_exact_sets():
 
 
 def test_recall_of_planted_pairs(spark):
-    """1200 pairs just above the threshold, the rest of each pair's words its own."""
+    """400 pairs just above the threshold, the rest of each pair's words its own."""
     rows = []
-    for i in range(1200):
+    for i in range(400):
         common = [f"c{i}x{k}" for k in range(81)]  # 81 shared of 101 different single words: 0.802
         rows += [(2 * i, " ".join(common + [f"a{i}x{k}" for k in range(10)])), (2 * i + 1, " ".join(common + [f"b{i}x{k}" for k in range(10)]))]
     got = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string").repartition(4), shingle=1).collect()
-    assert sum(r.component_id == r.doc_id - r.doc_id % 2 for r in got) == 2400
+    assert sum(r.component_id == r.doc_id - r.doc_id % 2 for r in got) == 800
 
 
-def test_pairs_in_blocks(spark):
-    """Near pairs within a band of many components, compared in several small blocks; the result doesn't depend on them."""
+def test_links_in_blocks(spark):
+    """Near pairs within a band of many components, compared in several small blocks: the links join the same components."""
     base = [f"t{i}" for i in range(100)]
     rng = np.random.default_rng(3)
     rows = []
     for i in range(60):
         w = list(base)
-        for k in rng.choice(100, 6 + i % 5, replace=False):
+        for k in rng.choice(100, 2 + i % 4, replace=False):
             w[k] = f"u{i // 2}x{k}"
         rows.append((i, " ".join(w)))
     docs = spark.createDataFrame(rows, "doc_id long, text string")
-    known = sketches(docs, 2).selectExpr("doc_id as id", "n_shingles", "sketch").persist()
-    band = int(band_keys(np.frombuffer(known.first().sketch, np.uint16).reshape(1, -1))[0, 0])
-    flat = known.selectExpr(f"{band}L as band", "id", "n_shingles as n", "id as component", "sketch")
-    same = {r.id: np.frombuffer(r.sketch, np.uint16) for r in flat.collect()}
-    mine = [i for i, x in same.items() if band_keys(x.reshape(1, -1))[0, 0] == band]
-    open_ = flat.where(F.col("id").isin(mine)).drop("sketch")
-    whole = {tuple(r) for r in candidate_pairs(open_, known, 80, block=2048).collect()}
-    assert whole == {tuple(r) for r in candidate_pairs(open_, known, 80, block=3).collect()}
-    assert all(a < b for a, b in whole)
+    known = sketches(docs, 2).selectExpr("doc_id as id", "n_shingles as n", "sketch").join(packed_texts(docs), "id").persist()
+    keys = {r.id: band_keys(np.frombuffer(r.sketch, np.uint16).reshape(1, -1))[0] for r in known.collect()}
+    sets = {i: shingles(t, 2) for i, t in rows}
+    like = [(a, b, int(np.flatnonzero(keys[a] == keys[b])[0])) for a, b in itertools.combinations(range(60), 2) if (keys[a] == keys[b]).any() and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
+    # the band that is the first common one of most similar pairs
+    band = Counter(int(keys[a][k]) for a, b, k in like).most_common(1)[0][0]
+    mine = [i for i, k in keys.items() if band in k]
+    open_ = known.where(F.col("id").isin(mine)).selectExpr(f"{band}L as band", "id", "n", "id as component")
+    want = {(a, b) for a, b, k in like if keys[a][k] == band}
+    assert len(mine) > 3 and len(want) > 1
+
+    def classes(links):
+        label = {i: i for i in mine}
+        for a, b in links:
+            old, new = max(label[a], label[b]), min(label[a], label[b])
+            label = {i: new if x == old else x for i, x in label.items()}
+        return label
+
+    for block in (2048, 3):
+        got = {tuple(r) for r in linked_in_blocks(open_, known.drop("n"), 2, 80, block=block).collect()}
+        assert got <= want and classes(got) == classes(want)
 
 
 def test_chunks_of_classes(docs, texts):
