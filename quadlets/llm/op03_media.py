@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from quadlets.llm.common import safe_path
+from quadlets.llm.common import release, safe_path
 
 COLUMNS = 64
 SCHEME = "media:sha256:"
@@ -168,22 +168,25 @@ def media_features(store: DataFrame) -> DataFrame:
 
 
 def resolve(sequences: DataFrame, features: DataFrame, items: str = "items") -> DataFrame:
-    """A row per media reference: the other columns, position, caption, reference and the features of its payload.
+    """A row per media reference: the other columns, position, caption, reference, digest and the features of its payload.
 
     The join is on the digest, so the position and caption of every reference stay beside its payload. References
     that the store lacks keep null features; a digest that a third of all documents show is a skewed join, which
-    adaptive execution splits.
+    adaptive execution splits. Columns of `sequences` that have a result's name are left out; repeated rows give repeated
+    results; sequences that are null or have no media give no row.
     """
-    rest = [c for c in sequences.columns if c != items]
+    made = {items, "position", "caption", "reference", *features.columns, "digest"}
+    rest = [c for c in sequences.columns if c not in made]
     refs = sequences.select(*rest, F.explode(items).alias("__item")).where("__item.kind = 'media'")
     refs = refs.select(*rest, F.col("__item.position").alias("position"), F.col("__item.caption").alias("caption"), F.col("__item.reference").alias("reference"), F.expr(f"if(startswith(__item.reference, '{SCHEME}'), substr(__item.reference, {len(SCHEME) + 1}), null)").alias("digest"))
     return refs.join(features, "digest", "left")
 
 
 def document_media(docs: DataFrame) -> DataFrame:
-    """doc_id, n_bytes, html that shows the document's payload, digest, and the stored form.
+    """doc_id, n_bytes, html (a heading, the payload as a figure with its caption, a line on it), digest, and the stored form.
 
-    The stored form is null where the same batch has the digest already. Null text is empty.
+    The stored form is null where the same batch has the digest already. Null text is empty; null and repeated doc_ids
+    are rows like others; an empty table gives an empty result; other columns are ignored.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -196,11 +199,12 @@ def document_media(docs: DataFrame) -> DataFrame:
                     payload = payload_of(text or b"")
                     name = hashlib.sha256(payload).hexdigest()
                     n.append(len(text or b""))
-                    page.append(f'<figure><img src="{SCHEME}{name}"><figcaption>{n[-1]} bytes</figcaption></figure>')
+                    page.append(f'<h1>Stored text</h1><figure><img src="{SCHEME}{name}"><figcaption>{n[-1]} bytes</figcaption></figure><p>{len(payload) // COLUMNS} rows</p>')
                     digest.append(name)
                     media.append(None if name in seen else png(payload))
                     seen.add(name)
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "n_bytes": pa.array(n, pa.int64()), "html": pa.array(page), "digest": pa.array(digest), "media": pa.array(media, pa.binary())})
+        release()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_bytes long, html string, digest string, media binary")
@@ -211,4 +215,4 @@ def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     document_media(spark.read.parquet(f"{sf_dir}/documents.parquet")).write.option("compression", "none").parquet(path)
     stored = spark.read.parquet(path)
     sequences = interleave(stored.select("doc_id", "n_bytes", "html"))
-    return resolve(sequences, media_features(stored)).select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature")
+    return resolve(sequences, media_features(stored)).select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "position", "caption")

@@ -10,16 +10,21 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from unicodedata import category
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from quadlets.llm.common import release
+
 PROFILE = 400
 TEXT_TOP = 300
 UNKNOWN = "und"
-_WORDS = re.compile(r"[^\W\d_]+")
+#: Numbers that aren't decimal digits (superscripts, fractions, Roman numerals) are word characters to `re`, but no letters.
+_NUMBERS = "".join(c for c in map(chr, range(0x110000)) if category(c) in ("No", "Nl"))
+_WORDS = re.compile(rf"[^\W\d_{_NUMBERS}]+")
 _BITS = np.uint64(21)
 
 
@@ -76,6 +81,7 @@ def profile_counts(docs: DataFrame, training: Column, top_per_batch: int | None
             if sum(len(x[0]) for x in sums.values()) > 2_000_000:
                 yield from flush()
         yield from flush()
+        release()
 
     rows = docs.where(training & F.col("lang").isNotNull()).select("text", F.col("lang").cast("string").alias("lang"))
     return rows.mapInArrow(run, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
@@ -145,7 +151,9 @@ def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_
     `told` names a further column: whether the profiles tell the text's language (RankOrder.tells).
 
     Only text and lang of the rows that `training` selects are learned from. Null texts and texts without a letter
-    get "und" and 0; ties go to the first name in alphabetical order; an empty table gives an empty result.
+    get "und" and 0, and so do all where no language could be learned; ties go to the first name in alphabetical order;
+    rows with a null doc_id and repeated rows are rows like others; texts are read whole, whatever their length; an
+    empty table gives an empty result.
     """
     model = RankOrder(learn(docs, training, profile), text_top)
     out = docs.drop("lang_pred", "lang_score", *([told] if told else []))
@@ -156,6 +164,7 @@ def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_
             got = [model(t) for t in texts]
             more = [pa.array([model.tells(t) for t in texts], pa.bool_())] if told else []
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64()), *more], [*batch.schema.names, "lang_pred", "lang_score", *([told] if told else [])])
+        release()
 
     from pyspark.sql import types as T
 

@@ -10,6 +10,7 @@ patterns gives its sequence; offsets are running sums of the true lengths inside
 
 from __future__ import annotations
 
+import warnings
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -20,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.common import chunk_count, written
+from quadlets.llm.common import chunk_count, release, written
 
 CAPACITY = 1024
 END_ID = 0
@@ -82,6 +83,8 @@ def column_generation(lengths: np.ndarray, demand: np.ndarray, capacity: int, ga
         inverse -= np.outer(move, pivot)
         inverse[out] = pivot
         patterns[out] = pattern
+    else:
+        warnings.warn(f"column generation ended after {steps} steps, {total / floor - 1:.2%} above the lower bound; the packing is valid", stacklevel=2)
     return patterns, x
 
 
@@ -159,6 +162,7 @@ def cut_documents(docs: DataFrame, capacity: int, vocabulary: str, folder: str |
                         crc.append(zlib.crc32(piece))
                         total.append(len(raw) // 4)
             yield pa.record_batch({"doc_id": batch.column("doc_id").take(pa.array(row, pa.int64()))} | {n: pa.array(v, pa.int64()) for n, v in (("start", start), ("length", length), ("ids_crc32", crc), ("doc_tokens", total))})
+        release()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long")
@@ -167,8 +171,8 @@ def cut_documents(docs: DataFrame, capacity: int, vocabulary: str, folder: str |
 def pack(docs: DataFrame, capacity: int = CAPACITY, vocabulary: str = "byte_bpe_50k.json", folder: str | None = None, end_id: int = END_ID, grain: int = GRAIN) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
-    A null or empty text is its end id. Ties (equal doc_ids, repeated rows) are ranked arbitrarily but each piece once.
-    An empty table gives no pieces. Other columns are ignored.
+    A null or empty text is its end id. Ties (equal or null doc_ids, repeated rows) are ranked arbitrarily but each piece
+    once. An empty table gives no pieces. Other columns are ignored.
     """
     salts = chunk_count(docs)
     cut = cut_documents(docs, capacity, vocabulary, folder, end_id)

@@ -16,7 +16,7 @@ from quadlets.llm.op03_media import document_media, interleave, media_features,
 from quadlets.llm.op04_decontamination import decontaminate
 from quadlets.llm.op05_token_counts import Spliced, token_counts
 from quadlets.llm.op06_token_files import document_index, read_token_files, write_token_files
-from quadlets.llm.op07_language_id import UNKNOWN, RankOrder, counted, language_id, top_ranked
+from quadlets.llm.op07_language_id import UNKNOWN, RankOrder, counted, held_out, language_id, top_ranked
 from quadlets.llm.op08_packing import best_pattern, pack, plan_slots
 from quadlets.llm.op10_lm_scoring import lm_scores
 
@@ -54,7 +54,13 @@ def test_document_media(docs, texts, empty):
     for i, t in texts.items():
         p = payload_of((t or "").encode())
         assert (got[i].payload_bytes, got[i].payload_sha256, got[i].tail_crc32) == (len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
-        assert got[i].caption == f"{len((t or '').encode())} bytes"
+        assert (got[i].position, got[i].caption) == (1, f"{len((t or '').encode())} bytes")
+        media, x = png(p), np.frombuffer(p, np.uint8).reshape(-1, 64)
+        assert (got[i].media_bytes, got[i].media_sha256) == (len(media), hashlib.sha256(media).hexdigest())
+        sums = [sum(row[c] for row in x.tolist()) for c in range(64)]
+        bits = "".join("1" if 64 * v > sum(sums) else "0" for v in sums)
+        bins = Counter(b >> 4 for b in p)
+        assert got[i].feature == f"{len(x)};{sum(sums)};{int(bits, 2):016x};{','.join(str(bins[k]) for k in range(16))}"
     assert document_media(empty).count() == 0
 
 
@@ -64,6 +70,26 @@ def test_parse_keeps_order_and_captions():
     assert [x["position"] for x in items] == list(range(5)) and parse(None) == []
 
 
+def test_resolve_with_clashing_columns_and_repeated_rows(spark, tmp_path):
+    html = '<p>a</p><img src="media:sha256:d1" alt="one"><p>b</p><img src="media:sha256:d2">'
+    pages = spark.createDataFrame([(1, html, "x", 9, "c", "f")] * 2 + [(None, None, "x", 9, "c", "f")], "page_id long, html string, digest string, position int, caption string, feature string")
+    store = spark.createDataFrame([("d1", "f1"), ("d2", "f2")], "digest string, feature string")
+    resolve(interleave(pages), store).write.parquet(str(tmp_path / "out"))  # no column comes twice
+    got = sorted((r.page_id, r.position, r.caption or "", r.feature) for r in spark.read.parquet(str(tmp_path / "out")).collect())
+    assert got == [(1, 1, "one", "f1")] * 2 + [(1, 3, "", "f2")] * 2
+
+
+def test_pages_keep_their_order(spark, tiny):
+    """Every page of the given table: items stand in order, and text and media are as a plain parse finds them."""
+    pages = spark.read.parquet(f"{tiny}/pages.parquet")
+    rows = interleave(pages, html="html").collect()
+    plain = {r[0]: r.html for r in pages.select(pages.columns[0], "html").collect()}
+    assert len(rows) == len(plain)
+    for r in rows:
+        assert [x.position for x in r["items"]] == list(range(len(r["items"])))
+        assert [(x.kind, x.text, x.reference) for x in r["items"]] == [(x["kind"], x["text"], x["reference"]) for x in parse(plain[r[0]])]
+
+
 def test_unresolved_reference(spark):
     pages = spark.createDataFrame([(1, '<img src="x.png">', "c"), (2, None, "c")], "page_id long, html string, digest_ string")
     none = spark.createDataFrame([], "digest string, feature string")
@@ -135,6 +161,45 @@ def test_language_id(spark, empty):
     assert all(got[i].lang_pred == ("en" if i % 2 else "de") for i in range(20)) and got[22].lang_pred == "en"
     assert got[20].lang_pred == got[21].lang_pred == UNKNOWN and all(0 <= r.lang_score <= 1 for r in got.values())
     assert language_id(empty, F.lit(True)).count() == 0
+    odd = spark.createDataFrame([(None, "²½Ⅷ", None), (1, en + " " + "und " * 200_000, None), (1, "², ", None)], "doc_id long, text string, lang string")
+    both = {(r.text[:3], r.lang_pred) for r in language_id(df.drop("lang_pred").unionByName(odd), F.col("lang").isNotNull()).where("lang is null and text <> '" + en + "'").collect()}
+    assert both == {("²½Ⅷ", UNKNOWN), ("the", "en"), ("², ", UNKNOWN)}
+
+
+def test_held_out_languages(spark):
+    """Accuracy on documents that were not learned from, against a plain version of the out-of-place measure."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang")
+    rows = {r.doc_id: r for r in docs.collect()}
+    held = {i: zlib.crc32(str(i).encode()) % 5 == 0 for i in rows}
+    counts = {}
+    for i, r in rows.items():
+        if not held[i] and r.lang is not None:
+            counts.setdefault(r.lang, Counter()).update(grams(r.text))
+    ranks = {lang: {g: k for k, (g, _) in enumerate(ordered(c)[:400])} for lang, c in counts.items()}
+    got = {r.doc_id: r for r in language_id(docs, ~held_out()).collect()}
+    right = total = 0
+    for i in [i for i in rows if held[i]]:
+        own = ordered(Counter(grams(rows[i].text)))[:300]
+        if not own:
+            assert got[i].lang_pred == UNKNOWN
+            continue
+        away = {lang: sum(min(abs(t[g] - k), len(t)) if g in t else len(t) for k, (g, _) in enumerate(own)) / len(own) / len(t) for lang, t in ranks.items()}
+        best = min(sorted(away), key=away.get)
+        assert abs(away[best] - away[got[i].lang_pred]) < 1e-9
+        if rows[i].lang is not None:
+            total += 1
+            right += got[i].lang_pred == rows[i].lang
+    assert right >= 0.9 * total > 0
+
+
+def grams(text):
+    words = "".join(c if c.isalpha() else " " for c in (text or "").lower()).split()
+    line = " " + " ".join(words) + " " if words else ""
+    return [line[i : i + k] for k in (1, 2, 3) for i in range(len(line) - k + 1) if line[i : i + k] != " "]
+
+
+def ordered(counts):
+    return sorted(counts.items(), key=lambda x: (-x[1], sum(ord(c) << 21 * (len(x[0]) - 1 - i) for i, c in enumerate(x[0]))))
 
 
 def test_out_of_place():
