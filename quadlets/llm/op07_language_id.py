@@ -23,14 +23,19 @@ PROFILE = 400
 TEXT_TOP = 300
 UNKNOWN = "und"
 #: Numbers that aren't decimal digits (superscripts, fractions, Roman numerals) are word characters to `re`, but no letters.
-_NUMBERS = "".join(c for c in map(chr, range(0x110000)) if category(c) in ("No", "Nl"))
-_WORDS = re.compile(rf"[^\W\d_{_NUMBERS}]+")
+_NUMBERS = re.compile("[" + "".join(c for c in map(chr, range(0x80, 0x110000)) if category(c) in ("No", "Nl")) + "]")
+_WORDS = re.compile(r"[^\W\d_]+")
 _BITS = np.uint64(21)
 
 
+def words_of(text: str) -> list[str]:
+    """Stretches of letters."""
+    return _WORDS.findall(text if text.isascii() else _NUMBERS.sub(" ", text))
+
+
 def codes(text: str) -> np.ndarray:
     """All 1-, 2- and 3-grams of the text's words as numbers: 21 bits a character, so nothing clashes."""
-    words = _WORDS.findall(text.lower())
+    words = words_of(text.lower())
     if not words:
         return np.zeros(0, np.uint64)
     c = np.frombuffer((" " + " ".join(words) + " ").encode("utf-32-le", "replace"), "<u4").astype(np.uint64)
@@ -142,7 +147,7 @@ class RankOrder:
     def tells(self, text: str | None) -> bool:
         """Whether the text has letters and shares an n-gram with a profile; letters do where nothing could be learned."""
         away = self.distances(text) if text else None
-        return bool(away.min() < 1) if away is not None else not self.names and bool(text) and bool(_WORDS.search(text))
+        return bool(away.min() < 1) if away is not None else not self.names and bool(text) and bool(words_of(text))
 
 
 def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_top: int = TEXT_TOP, told: str | None = None) -> DataFrame:
