@@ -10,7 +10,6 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
-from unicodedata import category
 
 import numpy as np
 import pyarrow as pa
@@ -22,15 +21,16 @@ from quadlets.llm.common import release
 PROFILE = 400
 TEXT_TOP = 300
 UNKNOWN = "und"
-#: Numbers that aren't decimal digits (superscripts, fractions, Roman numerals) are word characters to `re`, but no letters.
-_NUMBERS = re.compile("[" + "".join(c for c in map(chr, range(0x80, 0x110000)) if category(c) in ("No", "Nl")) + "]")
 _WORDS = re.compile(r"[^\W\d_]+")
 _BITS = np.uint64(21)
 
 
 def words_of(text: str) -> list[str]:
-    """Stretches of letters."""
-    return _WORDS.findall(text if text.isascii() else _NUMBERS.sub(" ", text))
+    """Stretches of letters. Superscripts, fractions and Roman numerals are word characters to `re`, but no letters."""
+    words = _WORDS.findall(text)
+    if not all(map(str.isalpha, words)):
+        words = [p for w in words for p in "".join(c if c.isalpha() else " " for c in w).split()]
+    return words
 
 
 def codes(text: str) -> np.ndarray:
