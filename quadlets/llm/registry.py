@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 import corpus_pipeline
 
+from quadlets.llm import sql
 from quadlets.llm.op01_substring_dedup import op1_substring_dedup
 from quadlets.llm.op02_near_dedup import op2_near_dedup
 from quadlets.llm.op03_media import op3_media
@@ -37,4 +38,5 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {}
+    found = {"op1_substring_dedup": sql.SUBSTRING_DEDUP, "op2_near_dedup": sql.NEAR_DEDUP, "op4_decontamination": sql.DECONTAMINATION, "op9_suffix_dedup": sql.SUFFIX_DEDUP}
+    return found | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
