@@ -8,6 +8,8 @@ from itertools import count
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from quadlets.sources.shared import written
+
 
 def normalize_edges(df: DataFrame, src: str = "src", dst: str = "dst", p: str | None = None, merge: str = "max") -> DataFrame:
     """Edges with src < dst, once each; nulls and loops go. Of repeated probabilities the largest stays, or noisy-or."""
@@ -41,17 +43,19 @@ def with_order(edges: DataFrame, by: str = "degree") -> DataFrame:
 def degeneracy(edges: DataFrame, most_rounds: int | None = None) -> DataFrame:
     """id, core: core numbers by repeated h-index of neighbours, until none falls.
 
-    Dense graphs take a few rounds, a chain half as many as it has vertices. Raises if `most_rounds` are not enough.
+    A round counts a vertex's neighbours by their core (so a hub is a row per different core and no list) and is written to
+    the shared folder, so that rounds cost alike. Dense graphs take a few rounds, a chain half as many as it has vertices.
+    Raises if `most_rounds` are not enough.
     """
-    arcs = edges.select(F.col("src").alias("a"), F.col("dst").alias("b")).union(edges.select("dst", "src"))
-    core = degrees(edges).withColumnRenamed("deg", "core").persist()
+    arcs = written(arcs_of(edges.select("src", "dst")), "arcs")
+    core = written(arcs.groupBy(F.col("a").alias("id")).agg(F.count("*").alias("core")), "cores")
+    above = Window.partitionBy("a").orderBy(F.desc("near")).rowsBetween(Window.unboundedPreceding, 0)
     for turn in count(1):
-        near = arcs.join(core.select(F.col("id").alias("b"), "core"), "b").groupBy("a").agg(F.sort_array(F.collect_list("core"), asc=False).alias("c"))
-        h = near.select(F.col("a").alias("id"), F.expr("cast(size(filter(transform(c, (x, i) -> x >= i + 1), x -> x)) as bigint)").alias("core"))
-        h = h.localCheckpoint() if turn % 10 == 0 else h.persist()  # else every round computes all rounds before it
-        moved = h.join(core.withColumnRenamed("core", "old"), "id").where("core < old").limit(1).count()
-        core.unpersist()
-        core = h
+        near = arcs.join(core.select(F.col("id").alias("b"), F.col("core").alias("near")), "b").groupBy("a", "near").agg(F.count("*").alias("n"))
+        h = near.withColumn("h", F.least("near", F.sum("n").over(above))).groupBy(F.col("a").alias("id")).agg(F.max("h").alias("core"))
+        now = written(h.join(core.withColumnRenamed("core", "old"), "id"), "cores")
+        moved = now.where("core < old").count()
+        core = now.select("id", "core")
         if not moved:
             return core
         if turn == most_rounds:
@@ -59,8 +63,11 @@ def degeneracy(edges: DataFrame, most_rounds: int | None = None) -> DataFrame:
 
 
 def dense_order(edges: DataFrame) -> DataFrame:
-    """id, rank: positions in the order (degree, id) from 0, by a range shuffle and per-partition offsets."""
-    d = degrees(edges).repartitionByRange("deg", "id").withColumn("part", F.spark_partition_id())
+    """id, rank: positions in the order (degree, id) from 0, by a range shuffle and per-partition offsets.
+
+    The ranges are written before their sizes are taken, so that both readings see the same partitions.
+    """
+    d = written(degrees(edges).repartitionByRange("deg", "id").withColumn("part", F.spark_partition_id()), "ranges")
     sizes = d.groupBy("part").agg(F.count("*").alias("size"))
     offset = sizes.select("part", (F.sum("size").over(Window.orderBy("part")) - F.col("size")).alias("offset"))
     inner = F.row_number().over(Window.partitionBy("part").orderBy("deg", "id")) - 1

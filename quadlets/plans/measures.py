@@ -112,9 +112,9 @@ def expected_duplicates(rho: int) -> dict[str, float]:
     return {t: 100 * (found + e - 1) for t, e in extra.items()}
 
 
-def measured_duplicates(edges: DataFrame, rho: int, kernel: str = "quads", pattern: str = "k4") -> DataFrame:
+def measured_duplicates(edges: DataFrame, rho: int, kernel: str = "quads", pattern: str = "k4", coloring: str = "hash") -> DataFrame:
     """gtype, emitted, unique, duplicate_pct of the group scheme: right types only for the quad kernel."""
-    return baselines.duplicates(baselines.group_partition(edges, rho, kernel, "guarded" if kernel == "quads" else "raw", pattern))
+    return baselines.duplicates(baselines.group_partition(edges, rho, kernel, "guarded" if kernel == "quads" else "raw", pattern, coloring))
 
 
 def predictor(profiles: DataFrame) -> DataFrame:
@@ -136,3 +136,25 @@ def gamma_gain(runs: DataFrame) -> DataFrame:
     """gamma, seconds(0) / seconds(gamma)."""
     base = runs.where("gamma = 0").select(F.col("seconds").alias("s0"))
     return runs.join(F.broadcast(base), how="cross").select("gamma", (F.col("s0") / F.col("seconds")).alias("gain"))
+
+
+def navg_error(means: DataFrame, exact: DataFrame) -> DataFrame:
+    """gtype, error: relative error of mean counts (gtype, mean) against the exact ones."""
+    e = exact.select("gtype", F.col("mean").alias("exact"))
+    return means.join(e, "gtype").select("gtype", F.when(F.col("exact") != 0, F.round(F.abs(F.col("mean") - F.col("exact")) / F.col("exact"), 9)).alias("error"))
+
+
+def group_reads_gap(edges: DataFrame, rho: int, coloring: str = "mod") -> DataFrame:
+    """Arcs that all tasks read, under the color-tuple plan and under the group baseline, measured; and their difference."""
+    from quadlets.plans import catalogue
+
+    arcs = graph.color(graph.arcs_of(edges), rho, coloring)
+    n = arcs.groupBy("ca", "cb").agg(F.count("*").alias("n"))
+    spark = edges.sparkSession
+    tuples = catalogue.catalogue(spark, rho).groupBy("ca", "cb").agg(F.count("*").alias("tasks"))
+    groups = baselines.group_catalogue(rho)
+    rows = [(a, b) for g in groups for a in g for b in g if a != b or len(g) < 4]
+    grouped = spark.createDataFrame(rows, "ca int, cb int").groupBy("ca", "cb").agg(F.count("*").alias("groups"))
+    both = n.join(F.broadcast(tuples), ["ca", "cb"], "left").join(F.broadcast(grouped), ["ca", "cb"], "left")
+    out = both.agg(F.coalesce(F.sum(F.col("n") * F.col("tasks")), F.lit(0)).alias("ours"), F.coalesce(F.sum(F.col("n") * F.col("groups")), F.lit(0)).alias("group_partition"))
+    return out.withColumn("gap", F.col("ours") - F.col("group_partition"))

@@ -61,7 +61,10 @@ add("color_split_r4", on(MAIN, lambda e: measures.color_split(e, 4)), sp.base(MA
 add("arc_partition_sizes_r4", on(MAIN, lambda e: graph.partition_arcs(graph.color(graph.arcs_of(e), 4)).groupBy("ca", "cb").agg(F.count("*").alias("n"))), sp.base(MAIN) + " select cast(a % 4 as int) as ca, cast(b % 4 as int) as cb, count(*) as n from s group by 1, 2")
 add("adjacency", on(MAIN, lambda e: graph.adjacency(e).select("id", F.concat_ws(",", F.col("nbrs").cast("array<string>")).alias("nbrs"), "deg")), sp.base(MAIN) + " select a as id, string_agg(b, ',' order by b) as nbrs, count(*) as deg from s group by a")
 add("adjacency_chunked", on(MAIN, lambda e: graph.adjacency(e, 4).groupBy("id").agg(F.sum("deg").alias("deg"))), sp.base(MAIN) + " select id, cast(deg as bigint) as deg from d")
-add("core_numbers", on(MAIN, graph.degeneracy))
+CORES = """, r as (select 0 as turn, id, deg as core from d union all select turn + 1, id, max(least(core, near))
+    from (select r.turn, s.a as id, r.core, count(*) over (partition by s.a order by r.core desc) as near from r join s on s.b = r.id where r.turn < 60) x group by turn, id)
+    select id, core from r where turn = 60"""
+add("core_numbers", on(MAIN, graph.degeneracy), sp.base(MAIN).replace("with e", "with recursive e", 1) + CORES)
 add("induced_subgraph", on(MAIN, lambda e: graph.induced(e, graph.degrees(e).where("deg >= 8"))), sp.base(MAIN) + " select src, dst from e where src in (select id from d where deg >= 8) and dst in (select id from d where deg >= 8)")
 add("edge_induced_vertices", on(MAIN, lambda e: graph.edge_induced(e, "src % 3 = 0")), sp.base(MAIN) + " select distinct id from (select src as id from e where src % 3 = 0 union all select dst from e where src % 3 = 0) x")
 add("is_clique_nations", on("nation_trade", lambda e: graph.is_clique(e, graph.degrees(e).orderBy(F.desc("deg"), "id").limit(5))), sp.base("nation_trade") + ", v as (select id from d order by deg desc, id limit 5) select (select count(*) from e where src in (select id from v) and dst in (select id from v)) = (select count(*) * (count(*) - 1) // 2 from v) as is_clique")
@@ -122,7 +125,12 @@ for _t in TYPES:
 add("matcher_induced_diamond", on(MAIN, lambda e: baselines.match(e, baselines.Pattern.named("diamond"), induced=True).agg(F.count("*").alias("n"))), sp.sets(MAIN) + " select count(*) as n from q where gtype = 'diamond'")
 add("group_owned_counts", on(MAIN, lambda e: extras.type_counts(baselines.group_partition(e, 4, mode="owned"))), sp.sets(MAIN) + " select gtype, count(*) as n from q group by gtype")
 add("group_guarded_distinct", on(MAIN, lambda e: extras.type_counts(extras.dedupe(baselines.group_partition(e, 5, mode="guarded")))), sp.sets(MAIN) + " select gtype, count(*) as n from q group by gtype")
-add("group_raw_duplicates", on(MAIN, lambda e: measures.measured_duplicates(e, 8)))
+# a graphlet of k colours is found by every group of three colours that has them, and by those of four that miss no arc of it
+GROUPS_8 = sp.sets(MAIN) + """, c as (select *, len(list_distinct([v1 % 8, v2 % 8, v3 % 8, v4 % 8])) as k,
+    (e1 = 1 and v1 % 8 = v2 % 8) or (e2 = 1 and v1 % 8 = v3 % 8) or (e3 = 1 and v1 % 8 = v4 % 8) or (e4 = 1 and v2 % 8 = v3 % 8) or (e5 = 1 and v2 % 8 = v4 % 8) or (e6 = 1 and v3 % 8 = v4 % 8) as inner from q),
+    g as (select gtype, case k when 1 then 21 when 2 then 6 when 3 then 1 else 0 end + if(inner, 0, case k when 1 then 35 when 2 then 15 when 3 then 5 else 1 end) as n from c)
+    select gtype, cast(sum(n) as bigint) as emitted, count(*) as "unique", round(100 * (sum(n) - count(*)) / count(*), 4) as duplicate_pct from g group by gtype"""
+add("group_raw_duplicates", on(MAIN, lambda e: measures.measured_duplicates(e, 8, coloring="mod")), GROUPS_8.replace("as inner", "as same").replace("if(inner", "if(same"))
 add("group_k4_kernel", on("doc_lines", lambda e: baselines.group_partition(e, 4, "k4", "owned").agg(F.count("*").alias("n"))), FOUND["k4_count_relational"][1])
 add("group_matcher_distinct_paths", on(MAIN, lambda e: baselines.group_partition(e, 4, "matcher", pattern="path").select("vs").distinct().agg(F.count("*").alias("n"))), NON["path"])
 add("brute_force_nation_trade", on("nation_trade", lambda e: text(baselines.brute_force(e))), sp.sets("nation_trade") + f" select gtype, {vs_sql()} as vs from q")
@@ -163,7 +171,7 @@ add("worlds_check", lambda s, d: prob.worlds(prob.assign(s.createDataFrame(TOY,
 add("base_work", on(MAIN, lambda e: measures.base_work(e, 8)), sp.base(MAIN) + ", x as (select count(*) filter (src % 8 = dst % 8) as q, count(*) filter (src % 8 <> dst % 8) as p, (select max(deg) from d) as dm, (select sum(deg * deg) from d) as s2 from e) select cast(2 * 28 * 2 * q * dm + 2 * 22 * 2 * p * dm as bigint) as ours, cast(2 * 21 * 2 * (q + p) * dm as bigint) as group_partition, cast(2 * 28 * 2 * q * dm + 2 * 22 * 2 * p * dm - 2 * 21 * 2 * (q + p) * dm as bigint) as gap, cast(2 * s2 as bigint) as exact from x")
 _FW = COLORED.replace("% 4", "% 8")
 add("fourth_work", on(MAIN, lambda e: measures.fourth_work(e, 8)), sp.base(MAIN) + _FW + f", x as (select sum(case colors when 1 then {comb(7, 2)} else 6 end) as g, count(*) as s, (select max(deg) from d) as dm from k) select cast(3 * dm * g as bigint) as group_partition, cast(24 * dm * s as bigint) as ours, cast(3 * dm * (g - 8 * s) as bigint) as saved from x")
-add("tradeoff", on(MAIN, lambda e: measures.tradeoff(e, 8)))
+add("tradeoff", on(MAIN, lambda e: measures.tradeoff(e, 8)), f"select gap as base_gap, saved, saved > gap as worth_it from ({FOUND['base_work'][1]}) a cross join ({FOUND['fourth_work'][1]}) b")
 add("base_visits", on(MAIN, lambda e: measures.base_visits(e, 4).select("base_visits", "emitted")), sp.sets(MAIN) + ", ow as (select p.a, p.b, q.b as c from s p join s q on p.a = q.a and p.b < q.b left join e on e.src = p.b and e.dst = q.b where e.src is null) select cast(4 * ((select count(*) from ow) + (select count(*) from t)) as bigint) as base_visits, cast((select count(*) from q) as bigint) as emitted")
 add("task_balance", on(MAIN, lambda e: measures.balance(e, 6)))
 add("dup_expected", lambda s, d: s.createDataFrame([(t, round(v, 6)) for t, v in measures.expected_duplicates(16).items()], "gtype string, pct double"), "with r as (select 16.0::double as r), f as (select (r - 1) * (r - 2) / 2 / pow(r, 3) + 7 * (r - 1) * (r - 2) / pow(r, 3) + 6 * (r - 1) * (r - 2) / pow(r, 3) + (r - 1) * (r - 2) * (r - 3) / pow(r, 3) as f, (r - 1) * (r - 2) * (r - 3) / pow(r, 3) as a, (r - 1) * (r - 2) * (r - 3) / 2 / pow(r, 3) as b from r) select g as gtype, round(100 * (f + x * a + y * b - 1), 6) as pct from f, (values ('path', 3, 1), ('star', 3, 1), ('square', 2, 1), ('tailed', 2, 0), ('diamond', 1, 0), ('k4', 0, 0)) v(g, x, y)")
@@ -187,7 +195,7 @@ def with_nations(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
 _SEG = sp.sets(MAIN) + ", g as (select r_name, n_name, gtype from q left join supplier on s_suppkey = v1 left join nation on n_nationkey = s_nationkey left join region on r_regionkey = n_regionkey)"
 add("type_by_segment_rollup", lambda s, d: extras.type_by_segment(*with_nations(s, d), "r_name", "n_name"), _SEG + " select r_name, n_name, gtype, grouping(r_name, n_name, gtype) as level, count(*) as n from g group by rollup (r_name, n_name, gtype)")
 add("type_by_segment_cube", lambda s, d: extras.type_by_segment(*with_nations(s, d), "r_name", "n_name", "cube"), _SEG + " select r_name, n_name, gtype, grouping(r_name, n_name, gtype) as level, count(*) as n from g group by cube (r_name, n_name, gtype)")
-add("type_by_segment_sets", lambda s, d: extras.type_by_segment(*with_nations(s, d), "r_name", "n_name", "sets"))
+add("type_by_segment_sets", lambda s, d: extras.type_by_segment(*with_nations(s, d), "r_name", "n_name", "sets"), _SEG + " select r_name, n_name, gtype, grouping(r_name, gtype, n_name) as level, count(*) as n from g group by grouping sets ((r_name, gtype), (n_name, gtype))")
 add("restrict_to_labelled", lambda s, d: text(extras.restrict_to(en.graphlets(recipes.graph(s, d, "doc_lines"), 4, ("star", "square"), "vertices"), tables.table(s, d, "labels").where("quality = 1"), "doc_id")), sp.sets("doc_lines") + ", l as (select distinct doc_id from labels where quality = 1) " + f"select gtype, {vs_sql()} as vs from q where gtype in ('star', 'square') and v1 in (from l) and v2 in (from l) and v3 in (from l) and v4 in (from l)")
 add("open_only", on(MAIN, lambda e: extras.open_only(relational.wedges(e, open=False), e).select("center", "x", "y")), sp.base(MAIN) + WEDGE + " select center, x, y from ow")
 add("close_triangles", on(MAIN, lambda e: extras.close_triangles(relational.wedges(e, open=False), e).agg(F.count("*").alias("n"))), sp.base(MAIN) + " select 3 * count(*) as n from t")
@@ -205,7 +213,11 @@ add("session_graphs", lambda s, d: extras.gap_sessions(tables.table(s, d, "event
 add("link_edges", lambda s, d: extras.extract_links(tables.table(s, d, "pages")), "select distinct page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) as path from pages")
 add("shared_line_edges", lambda s, d: recipes.doc_lines(s, d), sp.GRAPH_SQL["doc_lines"])
 add("common_line_members", lambda s, d: extras.common_lines(tables.table(s, d, "documents", ["doc_id", "text"])), "with l as (select distinct doc_id, line from (select doc_id, unnest(string_split(text, chr(10))) as line from documents) x where length(line) >= 20), g as (select line, min(doc_id) as first_doc, count(*) as docs from l group by line having count(*) > 50) select line, doc_id, first_doc, docs from l join g using (line)")
-add("knn_edges", lambda s, d: extras.knn_edges(tables.table(s, d, "embeddings"), 3, bits=0))
+KNN = """with x as (select vec_id as id, cast(embedding as double[]) as e from embeddings),
+    p as (select a.id, b.id as o, round(list_cosine_similarity(a.e, b.e), 9) as c from x a join x b on a.id <> b.id),
+    r as (select id, o, row_number() over (partition by id order by c desc, o) as r from p)
+    select distinct least(id, o) as src, greatest(id, o) as dst from r where r <= 3"""
+add("knn_edges", lambda s, d: extras.knn_edges(tables.table(s, d, "embeddings"), 3, bits=0), KNN)
 add("knn_edges_hashed", lambda s, d: extras.knn_edges(tables.table(s, d, "embeddings"), 3))
 
 
