@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from quadlets.llm import tokens
-from quadlets.llm.common import chunk_count, release, safe_path
+from quadlets.llm.common import release, safe_path
 
 ROW_GROUP_BYTES = 16 << 20
 PAGE_BYTES = 64 << 10
@@ -34,7 +34,8 @@ def writer_options(dictionary: bool) -> dict[str, str]:
 def write_token_files(docs: DataFrame, path: str, vocabulary: str = "word_bpe_49k.json", folder: str | None = None, end_id: int | None = END_ID, dictionary: bool = True, parts: int | None = None) -> None:
     """Writes doc_id, n_tokens and ids array<int> in ascending doc_id order, null ids last.
 
-    Null text is empty (the end id alone); rows with one doc_id stand together in any order; other columns are not
+    `parts` files, else as many as spark.sql.shuffle.partitions and adaptive execution make of the text's size. Null text
+    is empty (the end id alone); rows with one doc_id stand together in any order; other columns are not
     written; an empty table gives files without rows.
     """
 
@@ -51,7 +52,7 @@ def write_token_files(docs: DataFrame, path: str, vocabulary: str = "word_bpe_49
         release()
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    dealt = docs.select("doc_id", "text").repartitionByRange(parts or chunk_count(docs), F.col("doc_id").asc_nulls_last()).sortWithinPartitions(F.col("doc_id").asc_nulls_last())
+    dealt = docs.select("doc_id", "text").repartitionByRange(*([parts] if parts else []), F.col("doc_id").asc_nulls_last()).sortWithinPartitions(F.col("doc_id").asc_nulls_last())
     dealt.mapInArrow(encode, f"doc_id {kind}, n_tokens long, ids array<int>").write.options(**writer_options(dictionary)).parquet(path)
 
 

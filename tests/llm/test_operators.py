@@ -153,6 +153,16 @@ def test_token_files(spark, docs, texts, tmp_path):
     assert read_token_files(spark, path, ("doc_id", "n_tokens")).where("doc_id = 20").first().n_tokens == len(want[20])
 
 
+def test_token_files_of_odd_tables(spark, empty, tmp_path):
+    """Null and repeated ids, an empty table, and as many files as Spark makes."""
+    rows = [(2, "b c"), (None, "last"), (1, "a"), (2, "b c"), (1, None)]
+    write_token_files(spark.createDataFrame(rows, "doc_id long, text string").withColumn("ids", F.lit("clash")), str(tmp_path / "x"))
+    got = sorted((r.start, r.doc_id is None, r.n_tokens) for r in document_index(spark, str(tmp_path / "x")).collect())
+    assert sum(n for _, _, n in got) == got[-1][0] + got[-1][2] and got[-1][1] and [x[1] for x in got] == [False] * 4 + [True]
+    write_token_files(empty, str(tmp_path / "y"))
+    assert document_index(spark, str(tmp_path / "y")).count() == 0
+
+
 def test_language_id(spark, empty):
     en, de = "the house and the garden of the old man with that thing", "das haus und der garten von dem alten mann mit jenem ding"
     rows = [(i, (en if i % 2 else de) + f" {i}", "en" if i % 2 else "de") for i in range(20)] + [(20, None, "en"), (21, "123 !!", "de"), (22, en, None)]
