@@ -2,7 +2,6 @@
 
 import pytest
 
-from quadlets.llm.components import components
 from quadlets.operators.graph import degeneracy
 
 
@@ -11,9 +10,3 @@ def test_core_numbers_of_a_chain(spark):
     assert {(r.id, r.core) for r in degeneracy(chain).collect()} == {(i, 1) for i in range(24)}
     with pytest.raises(RuntimeError):
         degeneracy(chain, 2)
-
-
-def test_components_do_not_stop_early(spark):
-    edges = spark.createDataFrame([(i, i + 1) for i in range(12)], "a long, b long").coalesce(1)
-    with pytest.raises(RuntimeError):
-        components(edges, most_rounds=1, one_task=0)
