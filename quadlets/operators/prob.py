@@ -22,8 +22,8 @@ GAMMAS = tuple(range(100, 1000, 100))
 def assign(edges: DataFrame, how: str = "uniform_hash", column: str | None = None) -> DataFrame:
     """edges with pk (1..1000): a hash of the ends, a probability column, or relative frequency of a count column."""
     if how == "uniform_hash":
-        pk = F.expr("cast((src * 7919 + dst * 104729) % 1000 + 1 as int)")
-        return edges.withColumn("pk", F.when(F.col("src") >= 0, pk).otherwise(F.expr("cast(pmod(src * 7919 + dst * 104729, 1000) + 1 as int)")))
+        # remainders first: products of large ids would overflow
+        return edges.withColumn("pk", F.expr("cast((pmod(src, 1000) * 7919 + pmod(dst, 1000) * 104729) % 1000 + 1 as int)"))
     if how == "from_column":
         return edges.withColumn("pk", F.greatest(F.lit(1), F.least(F.lit(1000), F.round(F.col(column) * 1000).cast("int"))))
     if how == "frequency":

@@ -94,3 +94,10 @@ def test_large_catalogue_by_executors(spark):
 
     got = catalogue.catalogue(spark, 41).where("size(array(ca)) = 1").groupBy("task_id").agg(F.count("*").alias("c"))
     assert got.count() == catalogue.n_tasks(41)
+
+
+def test_probabilities_of_large_ids(spark):
+    """Products of 64-bit ids don't overflow, and small ids keep the probabilities of the plain formula."""
+    e = spark.createDataFrame([(-(2**62), 2**62), (3, 5)], "src long, dst long")
+    pk = lambda a, b: (a % 1000 * 7919 + b % 1000 * 104729) % 1000 + 1
+    assert [r.pk for r in prob.assign(e).collect()] == [pk(-(2**62), 2**62), pk(3, 5)] and pk(3, 5) == (3 * 7919 + 5 * 104729) % 1000 + 1
