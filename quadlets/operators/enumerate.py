@@ -6,7 +6,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quadlets.operators import graph, kernels
@@ -29,6 +29,13 @@ def replicate(arcs: DataFrame, cat: DataFrame) -> DataFrame:
     return arcs.join(F.broadcast(cat), ["ca", "cb"])
 
 
+def read_task_files(spark: SparkSession, path: str, colors: Iterable[int], k: int = 4) -> DataFrame:
+    """The arcs of one task from folders that graph.partition_arcs has written: only its colour pairs' folders are read."""
+    colors = list(colors)
+    mine = F.col("ca").isin(colors) & F.col("cb").isin(colors)
+    return spark.read.parquet(path).where(mine if len(colors) < k else mine & (F.col("ca") != F.col("cb")))
+
+
 def local_graph(table: pa.Table) -> kernels.LocalGraph:
     col = lambda c: table.column(c).to_numpy().astype(np.int64)
     return kernels.LocalGraph.build(*(col(c) for c in ("a", "b", "da", "db", "ca", "cb")), col("w") if "w" in table.column_names else None)

@@ -37,6 +37,11 @@ def extract_links(pages: DataFrame) -> DataFrame:
     return pages.select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("path")).distinct()
 
 
+def vertex_hash(name: Column) -> Column:
+    """A vertex id of 60 bits for a name (leading hex digits of its md5), the same in every engine; null stays null."""
+    return F.conv(F.substring(F.md5(name), 1, 15), 16, 10).cast("long")
+
+
 def interval_edges(events: DataFrame, seconds: int, kind: str | None = None) -> DataFrame:
     """src, dst: users with events at most `seconds` apart; an equi join on buckets (own and next) and a residual range."""
     e = (events.where(F.col("event_type") == kind) if kind else events).select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
