@@ -134,26 +134,26 @@ class RankOrder:
             out.append(float(away.mean()) / size)
         return np.array(out)
 
-    def __call__(self, text: str | None) -> tuple[str, float]:
-        """Language and a score between 0 and 1: how much nearer the best profile is than the next."""
+    def judged(self, text: str | None) -> tuple[str, float, bool]:
+        """Language, a score between 0 and 1 (how much nearer the best profile is than the next), and whether the text
+        has letters and shares an n-gram with a profile; letters do where nothing could be learned."""
         away = self.distances(text) if text else None
         if away is None:
-            return UNKNOWN, 0.0
+            return UNKNOWN, 0.0, not self.names and bool(text) and bool(words_of(text))
         best = int(away.argmin())
         rest = np.delete(away, best)
-        return self.names[best], float(1 - away[best] / rest.min()) if len(rest) and rest.min() > 0 else 1.0 - float(away[best])
-
+        score = float(1 - away[best] / rest.min()) if len(rest) and rest.min() > 0 else 1.0 - float(away[best])
+        return self.names[best], score, bool(away[best] < 1)
 
-    def tells(self, text: str | None) -> bool:
-        """Whether the text has letters and shares an n-gram with a profile; letters do where nothing could be learned."""
-        away = self.distances(text) if text else None
-        return bool(away.min() < 1) if away is not None else not self.names and bool(text) and bool(words_of(text))
+    def __call__(self, text: str | None) -> tuple[str, float]:
+        """Language and score."""
+        return self.judged(text)[:2]
 
 
 def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_top: int = TEXT_TOP, told: str | None = None) -> DataFrame:
     """All columns of docs, and lang_pred, lang_score (columns of these names are replaced).
 
-    `told` names a further column: whether the profiles tell the text's language (RankOrder.tells).
+    `told` names a further column: whether the profiles tell the text's language (RankOrder.judged).
 
     Only text and lang of the rows that `training` selects are learned from. Null texts and texts without a letter
     get "und" and 0, and so do all where no language could be learned; ties go to the first name in alphabetical order;
@@ -166,8 +166,8 @@ def language_id(docs: DataFrame, training: Column, profile: int = PROFILE, text_
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = batch.column(batch.schema.names.index("text")).to_pylist()
-            got = [model(t) for t in texts]
-            more = [pa.array([model.tells(t) for t in texts], pa.bool_())] if told else []
+            got = [model.judged(t) for t in texts]
+            more = [pa.array([x[2] for x in got], pa.bool_())] if told else []
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x[0] for x in got], pa.string()), pa.array([x[1] for x in got], pa.float64()), *more], [*batch.schema.names, "lang_pred", "lang_score", *([told] if told else [])])
         release()
 
