@@ -5,7 +5,8 @@ import random
 import pytest
 
 from quadlets.operators import extras, graph, twins
-from quadlets.plans import measures
+from quadlets.operators import enumerate as en
+from quadlets.plans import counts, measures
 
 
 def memberships(spark, copies, seed=3):
@@ -36,3 +37,10 @@ def test_copies_add_no_pairs(spark):
     one, ten = (twins.classes(memberships(spark, n), "k", "i") for n in (1, 10))
     assert ten.edges.count() == one.edges.count()
     assert edges_of(memberships(spark, 10)).count() == ten.sizes.selectExpr("sum(w * deg) div 2").first()[0] > 50 * one.edges.count()
+
+
+@pytest.mark.parametrize("copies, seed", [(1, 3), (2, 4), (5, 3)])
+def test_counts(spark, copies, seed):
+    rows = memberships(spark, copies, seed)
+    found = {r.gtype: r.n for r in counts.twin_counts(twins.classes(rows, "k", "i")).collect()}
+    assert found == {r.gtype: r.n for r in en.graphlets(edges_of(rows), 2, emit="counts").collect()} and all(found[t] for t in ("path", "tailed", "diamond", "k4"))
