@@ -8,6 +8,7 @@ from tests.test_queries import rows
 
 NAMES = [
     "choose_rho",
+    "dup_expected",
 ]
 
 
