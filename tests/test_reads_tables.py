@@ -9,6 +9,7 @@ from tests.test_queries import rows
 NAMES = [
     "choose_rho",
     "dup_expected",
+    "reads_expected_sweep",
 ]
 
 
