@@ -10,6 +10,7 @@ NAMES = [
     "choose_rho",
     "dup_expected",
     "reads_expected_sweep",
+    "task_arcs_r4",
 ]
 
 
