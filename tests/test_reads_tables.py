@@ -11,6 +11,7 @@ NAMES = [
     "dup_expected",
     "reads_expected_sweep",
     "task_arcs_r4",
+    "tuples_r4",
 ]
 
 
