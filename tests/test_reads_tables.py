@@ -12,6 +12,7 @@ NAMES = [
     "reads_expected_sweep",
     "task_arcs_r4",
     "tuples_r4",
+    "tasks_r4",
 ]
 
 
