@@ -13,6 +13,7 @@ NAMES = [
     "task_arcs_r4",
     "tuples_r4",
     "tasks_r4",
+    "tasks_r8",
 ]
 
 
