@@ -14,6 +14,7 @@ NAMES = [
     "tuples_r4",
     "tasks_r4",
     "tasks_r8",
+    "udtf_tasks",
 ]
 
 
