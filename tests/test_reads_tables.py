@@ -15,6 +15,7 @@ NAMES = [
     "tasks_r4",
     "tasks_r8",
     "udtf_tasks",
+    "worlds_check",
 ]
 
 
